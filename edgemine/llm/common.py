@@ -54,3 +54,8 @@ def only(df: DataFrame, **columns: str) -> DataFrame:
 
 def text_or_empty(column: str = "text") -> Column:
     return F.coalesce(F.col(column), F.lit(""))
+
+
+def bound(value: Column, use) -> Column:
+    """use(value) with the value evaluated once a row, however often or in whatever loop `use` refers to it."""
+    return F.transform(F.array(value), use)[0]
