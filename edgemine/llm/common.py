@@ -1,50 +1,13 @@
-"""Scratch tables in the cluster's shared folder, and small helpers that several operators use."""
+"""Small helpers that several operators use."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.scratch import Scratch
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder of `spark.checkpoint.dir`; only a local session without that setting gets a temporary one."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    if not spark.sparkContext.master.startswith("local"):
-        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-    if "local-cluster" in spark.sparkContext.master:
-        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-    known = getattr(spark.sparkContext, "_edgemine_scratch", None)
-    if known is None:
-        known = tempfile.mkdtemp(prefix="edgemine-")
-        spark.sparkContext._edgemine_scratch = known
-    return known
-
-
-class Scratch:
-    """Tables written to the shared folder: a cut of lineage that outlives any executor."""
-
-    def __init__(self, spark: SparkSession) -> None:
-        self.spark = spark
-        self.root = f"{shared_dir(spark)}/edgemine-{uuid.uuid4().hex}"
-        self.made = 0
-
-    def save(self, df: DataFrame) -> DataFrame:
-        path = f"{self.root}/{self.made}"
-        self.made += 1
-        df.write.parquet(path)
-        saved = self.spark.read.schema(df.schema).parquet(path)
-        saved.scratch_path = path
-        return saved
-
-    def drop(self, df: DataFrame) -> None:
-        """Deletes a table of save() that no later plan reads."""
-        path = self.spark._jvm.org.apache.hadoop.fs.Path(df.scratch_path)
-        path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+__all__ = ["Scratch", "bound", "only", "text_or_empty"]
 
 
 def only(df: DataFrame, **columns: str) -> DataFrame:
