@@ -8,7 +8,6 @@ remaining capacities, as a weighted vector, it leaves smallest - among those tha
 from __future__ import annotations
 
 import json
-import re
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -21,8 +20,8 @@ from pyspark.sql import functions as F
 from .common import Scratch, only
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
-BEYOND = re.compile(r"\s\s|\A\s|\s\Z")
-SINGLE = re.compile(r"(?<=\S) (?=\S)")
+#: Fixed value: how byte-level tokenizers split a text before merging.
+PATTERN = r"""'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 
 
 @dataclass(frozen=True)
@@ -41,59 +40,58 @@ class PackPlan:
     group: int = 16_000
 
 
-class ChunkIds(dict):
-    """Token ids, as bytes, of the chunks between single spaces. They are whole pre-tokens, so a text's ids are theirs in a row."""
+class TextIds:
+    """Ids of texts, as bytes, by the byte-pair ranks of a byte-level tokenizer file.
 
-    def __init__(self, tokenizer) -> None:
-        self.tokenizer = tokenizer
-        #: Strings that the tokenizer takes out of a text before it is split: texts with one are encoded as a whole.
-        self.special = [t.content for t in tokenizer.get_added_tokens_decoder().values()]
-
-    def learn(self, chunks: set[str]) -> None:
-        new = [c for c in chunks if c not in self]
-        if len(self) + len(new) > 400_000:
-            self.clear()
-            new = list(chunks)
-        for c, e in zip(new, self.tokenizer.encode_batch(new, add_special_tokens=False), strict=True):
-            self[c] = np.array(e.ids, "<u4").tobytes()
-
-    def whole(self, text: str) -> bytes:
-        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-
-    def plain(self, text: str) -> bool:
-        return not any(s in text for s in self.special)
-
-    def chunks(self, text: str) -> list[str]:
-        parts = SINGLE.split(text) if BEYOND.search(text) else text.split(" ")
-        return parts[:1] + [" " + p for p in parts[1:]]
+    The ranks run in tiktoken, which is several times faster than the file's own library and gives the same ids where, as
+    is checked, every merge makes the next id. A text with one of the file's added tokens goes through the library.
+    """
 
+    def __init__(self, path: str) -> None:
+        import tiktoken
+        from tokenizers import Tokenizer
+
+        with open(path, encoding="utf-8") as file:
+            told = json.load(file)
+        before, model = told["pre_tokenizer"], told["model"]
+        if before["type"] != "ByteLevel" or before.get("add_prefix_space") or not before.get("use_regex", True) or told["normalizer"] or model.get("ignore_merges"):
+            raise ValueError("a plain byte-level tokenizer is needed")
+        self.library = Tokenizer.from_file(path)
+        self.added = [x["content"] for x in told["added_tokens"]]
+        byte_of = {c: k for k, c in byte_letters().items()}
+        ranks = {bytes(byte_of[c] for c in token): k for token, k in model["vocab"].items() if token not in self.added}
+        merged = [model["vocab"]["".join(m.split(" ") if isinstance(m, str) else m)] for m in model["merges"]]
+        if any(x >= y for x, y in zip(merged, merged[1:], strict=False)):
+            raise ValueError("merges have to be in the order of their ids")
+        self.fast = tiktoken.Encoding("file", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
+
+    def __call__(self, text: str) -> bytes:
+        if any(x in text for x in self.added):
+            ids = self.library.encode(text, add_special_tokens=False).ids
+        else:
+            ids = self.fast.encode_ordinary(text)
+        return np.array(ids, "<u4").tobytes()
 
-def load_tokenizer(path: str):
-    """A byte-level BPE tokenizer; ids of other kinds do not split at single spaces."""
-    from tokenizers import Tokenizer
 
-    kind = json.loads(open(path, encoding="utf-8").read())["pre_tokenizer"]
-    if kind["type"] != "ByteLevel" or kind.get("add_prefix_space"):
-        raise ValueError("a byte-level tokenizer without a prefix space is needed")
-    return Tokenizer.from_file(path)
+def byte_letters() -> dict[int, str]:
+    """The letter that stands for each byte in a byte-level vocabulary: printable ones for themselves, the others from U+0100 on."""
+    shown = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+    hidden = [b for b in range(256) if b not in shown]
+    return {b: chr(b) for b in shown} | {b: chr(0x100 + k) for k, b in enumerate(hidden)}
 
 
 def cutter(path: str, plan: PackPlan, end: int):
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        ids = ChunkIds(load_tokenizer(path))
+        ids = TextIds(path)
         stop, size = np.array([end], "<u4").tobytes(), 4 * plan.tokens
         for batch in batches:
             rows = []
-            texts = [t or "" for t in batch["text"]]
-            for at in range(0, len(texts), 64):
-                split = [ids.chunks(t) if t and ids.plain(t) else None for t in texts[at : at + 64]]
-                ids.learn({c for parts in split if parts for c in parts})
-                for doc, text, parts in zip(batch["id"].iloc[at : at + 64], texts[at : at + 64], split, strict=True):
-                    data = (b"".join(map(ids.__getitem__, parts)) if parts else ids.whole(text)) + stop
-                    first = len(data) % size or size
-                    edges = [0, *range(first, len(data) + 1, size)]
-                    for k, (a, b) in enumerate(zip(edges, edges[1:], strict=False)):
-                        rows.append((doc, k, a // 4, (b - a) // 4, zlib.crc32(data[a:b])))
+            for doc, text in zip(batch["id"], batch["text"], strict=True):
+                data = (ids(text) if text else b"") + stop
+                first = len(data) % size or size
+                edges = [0, *range(first, len(data) + 1, size)]
+                for k, (a, b) in enumerate(zip(edges, edges[1:], strict=False)):
+                    rows.append((doc, k, a // 4, (b - a) // 4, zlib.crc32(data[a:b])))
             made = pd.DataFrame(rows, columns=["doc_id", "piece", "start", "length", "ids_crc32"])
             yield made.astype({"doc_id": "Int64"})
 
