@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.scratch import Scratch
 
-__all__ = ["Scratch", "bound", "only", "text_or_empty"]
+__all__ = ["Scratch", "bound", "only", "sent_if_small"]
 
 
 def only(df: DataFrame, **columns: str) -> DataFrame:
@@ -15,8 +15,9 @@ def only(df: DataFrame, **columns: str) -> DataFrame:
     return df.select(*[df[old].alias(new) for new, old in columns.items()])
 
 
-def text_or_empty(column: str = "text") -> Column:
-    return F.coalesce(F.col(column), F.lit(""))
+def sent_if_small(df: DataFrame, most: int) -> DataFrame:
+    """A written table, to be sent to every task if it has at most `most` rows; a larger one is left to a shuffle join."""
+    return F.broadcast(df) if df.count() <= most else df
 
 
 def bound(value: Column, use) -> Column:

@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, bound, only
+from .common import Scratch, bound, only, sent_if_small
 
 
 @dataclass(frozen=True)
@@ -21,14 +21,15 @@ class SeedPlan:
     to be the same; of an item shorter than that, all its tokens and as many equal in proportion, rounded up.
 
     The two masks are chosen so that no two substitutions in thirteen tokens spoil all seeds in them: with the given
-    window and equal, no overlap goes unseen. broadcast_rows: the most benchmark seeds that are sent to every task.
+    window and equal, no overlap goes unseen. broadcast_rows: the most benchmark seeds, or documents with hits, that are sent to every task; more of them are joined by
+    a shuffle.
     """
 
     masks: tuple[tuple[int, ...], ...] = ((0, 1, 2, 3, 6, 7), (0, 1, 3, 5, 6, 7))
     span: int = 8
     window: int = 13
     equal: int = 11
-    broadcast_rows: int = 1_000_000
+    broadcast_rows: int = 500_000
 
 
 def tokens(text: Column) -> Column:
@@ -68,11 +69,9 @@ def overlaps(docs: DataFrame, benchmark: DataFrame, plan: SeedPlan = SeedPlan())
     sized = items.select("item_id", F.size(tokens(F.col("item_text"))).alias("size"), F.explode(seeds(F.col("item_text"), plan)).alias("s"))
     asked = scratch.save(sized.select("s.seed", "item_id", "size", F.col("s.place").alias("item_place")).distinct())
     made = texts.select("doc_id", F.explode(seeds(F.col("text"), plan)).alias("s")).select("doc_id", "s.seed", "s.place")
-    small = asked.count() <= plan.broadcast_rows
-    hits = made.join(F.broadcast(asked) if small else asked, "seed").select("doc_id", F.struct("item_id", "size", (F.col("place") - F.col("item_place")).alias("offset")).alias("hit")).distinct()
-    met = scratch.save(hits.select("doc_id", "hit.*"))
-    per_doc = met.groupBy("doc_id").agg(F.collect_list(F.struct("item_id", "size", "offset")).alias("hits"))
-    named = texts.join(per_doc, "doc_id").select("doc_id", bound(tokens(F.col("text")), _cut_out).alias("cuts"))
+    hits = made.join(sent_if_small(asked, plan.broadcast_rows), "seed").select("doc_id", F.struct("item_id", "size", (F.col("place") - F.col("item_place")).alias("offset")).alias("hit")).distinct()
+    per_doc = scratch.save(hits.groupBy("doc_id").agg(F.collect_list("hit").alias("hits")))
+    named = texts.join(sent_if_small(per_doc, plan.broadcast_rows), "doc_id").select("doc_id", bound(tokens(F.col("text")), _cut_out).alias("cuts"))
     cut = named.select("doc_id", F.explode("cuts").alias("c")).select("doc_id", "c.item_id", "c.first", "c.part")
     return _compared(cut, items, plan)
 
@@ -119,4 +118,5 @@ def _compared(cut: DataFrame, items: DataFrame, plan: SeedPlan) -> DataFrame:
 def without_benchmark(docs: DataFrame, benchmark: DataFrame, plan: SeedPlan = SeedPlan()) -> DataFrame:
     """The documents that overlap no benchmark item."""
     found = overlaps(docs, benchmark, plan).select(F.col("doc_id").alias("found_id")).distinct()
+    found = sent_if_small(Scratch(docs.sparkSession).save(found), plan.broadcast_rows)
     return docs.join(found, docs["doc_id"] == found["found_id"], "left_anti")

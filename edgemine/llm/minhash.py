@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, only
+from .common import Scratch, only, sent_if_small
 from .components import connected_components
 
 M64 = (1 << 64) - 1
@@ -268,4 +268,5 @@ def near_duplicates(docs: DataFrame, plan: MinHashPlan = MinHashPlan(), id: str
 def keep_one_of_each(docs: DataFrame, plan: MinHashPlan = MinHashPlan()) -> DataFrame:
     """The documents without those that near_duplicates() does not keep; documents with a null id stay."""
     gone = near_duplicates(docs, plan).where("not kept and doc_id is not null").select(F.col("doc_id").alias("gone_id")).distinct()
+    gone = sent_if_small(Scratch(docs.sparkSession).save(gone), 1_000_000)
     return docs.join(gone, docs["doc_id"] == gone["gone_id"], "left_anti")

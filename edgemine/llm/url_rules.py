@@ -110,8 +110,7 @@ def judge_urls(pages: DataFrame, labels: DataFrame, plan: MiningPlan = MiningPla
     index = mined.select(F.col("items")[0].alias("token"), "items")
     tokened = urls.select(*parts).distinct().select(*parts, url_tokens(*map(F.col, parts)).alias("tokens"))
     posted = tokened.select(*parts, "tokens", F.explode("tokens").alias("token"))
-    index = F.broadcast(index) if mined.count() <= plan.broadcast_rules else index
-    hit = posted.join(index, "token").where(F.size(F.array_except("items", "tokens")) == 0).select(*[F.col(c).alias(f"hit_{c}") for c in parts]).distinct()
+    hit = posted.join(F.broadcast(index) if mined.count() <= plan.broadcast_rules else index, "token").where(F.size(F.array_except("items", "tokens")) == 0).select(*[F.col(c).alias(f"hit_{c}") for c in parts]).distinct()
     ruled = urls.withColumn("fit", fitting_rule(F.col("host"), F.col("path"), rules))
     joined = ruled.join(hit, (ruled["host"] == hit["hit_host"]) & (ruled["path"] == hit["hit_path"]), "left")
     verdict = F.coalesce("fit.verdict", F.when(F.col("hit_host").isNotNull(), "block").otherwise("allow"))
