@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import pandas as pd
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def canonical(vlabels: list[int], edges: list[tuple[int, int, int]]) -> str:
@@ -57,7 +58,7 @@ def canonical(vlabels: list[int], edges: list[tuple[int, int, int]]) -> str:
     return ",".join(map(str, labels)) + "|" + ";".join(f"{s}-{d}:{label}" for s, d, label in listed)
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def canonical_code(vlabels: pd.Series, edges: pd.Series) -> pd.Series:
     """Code of patterns whose edges are structs (s, d, t)."""
     return pd.Series([canonical(v.tolist() if hasattr(v, "tolist") else list(v), [(e["s"], e["d"], e["t"]) for e in es]) for v, es in zip(vlabels, edges, strict=True)])
@@ -118,7 +119,7 @@ def bridges(n: int, edges: list[tuple[int, int, int]]) -> set[int]:
     return found
 
 
-@F.pandas_udf("array<string>")
+@F.pandas_udf(T.ArrayType(T.StringType()))
 def deletion_codes(vlabels: pd.Series, edges: pd.Series) -> pd.Series:
     """Distinct codes of the connected patterns with one edge less."""
     return pd.Series(

@@ -61,8 +61,8 @@ def supply(spark: SparkSession, sf_dir: str) -> Parts:
 def _session(spark: SparkSession, sf_dir: str, hours: int) -> Parts:
     events = table(spark, sf_dir, "events").select("user_id", "event_id", "ts", F.concat(F.col("event_type"), F.lit("/"), F.floor(F.hour("ts") / hours).cast("string")).alias("v"))
     order = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    steps = events.select("user_id", "v", F.lag("v").over(order).alias("was"), (F.unix_micros("ts") - F.lag(F.unix_micros("ts")).over(order)).alias("gap"))
-    moved = steps.where("was is not null and was <> v").select("user_id", F.least("v", "was").alias("a"), F.greatest("v", "was").alias("b"), F.when(F.col("gap") <= 6 * 3600 * 1_000_000, "1").otherwise("2").alias("elabel"))
+    steps = events.select("user_id", "v", F.lag("v").over(order).alias("was"), (F.col("ts") - F.lag("ts").over(order)).alias("gap"))
+    moved = steps.where("was is not null and was <> v").select("user_id", F.least("v", "was").alias("a"), F.greatest("v", "was").alias("b"), F.when(F.col("gap") <= F.expr("interval 6 hours"), "1").otherwise("2").alias("elabel"))
     return events.select("user_id", "v", F.col("v").alias("vlabel")), moved, ["user_id"]
 
 
