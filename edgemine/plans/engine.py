@@ -126,17 +126,16 @@ class _Run:
         patterns = self.counted(occurrences, steps, 1).withColumn("code", canonical_code("vlabels", "edges"))
         return self.scratch.save(shown(patterns, "code")), occurrences
 
-    def kept_occurrences(self, occurrences: DataFrame, patterns: DataFrame) -> DataFrame:
-        return occurrences.join(F.broadcast(patterns.select("pid")) if self.small(patterns) else patterns.select("pid"), "pid", "left_semi")
+    def kept_occurrences(self, occurrences: DataFrame, patterns: DataFrame, count: int) -> DataFrame:
+        """Occurrences of the given patterns, `count` of them."""
+        return occurrences.join(F.broadcast(patterns.select("pid")) if count <= growth.BROADCAST_ROWS else patterns.select("pid"), "pid", "left_semi")
 
-    def small(self, patterns: DataFrame) -> bool:
-        return patterns.count() <= growth.BROADCAST_ROWS
-
-    def numbered(self, steps: DataFrame, level: int, batch: int = 0) -> tuple[DataFrame, int]:
-        """Steps with ids that no other level or batch has, written, and their number."""
+    def numbered(self, steps: DataFrame, level: int, batch: int = 0) -> tuple[DataFrame, int, int]:
+        """Steps with ids that no other level or batch has, written; their number, and that of the derivations they stand for."""
         saved = self.scratch.save(steps)
         with_id = saved.withColumn("cid", F.monotonically_increasing_id() + F.lit((level << 54) + (batch << 42)))
-        return with_id, saved.count()
+        told = saved.agg(F.count("*").alias("n"), F.sum("ways").alias("ways")).first()
+        return with_id, told["n"], told["ways"] or 0
 
     def distinct_children(self, patterns: DataFrame, level: int, known: DataFrame | None = None, batch: int = 0) -> tuple[DataFrame, int]:
         """One step per structure that no pattern of this level has had before, without those that closure rules out."""
@@ -145,9 +144,9 @@ class _Run:
         one = made.groupBy("code").agg(F.count("*").alias("ways"), chosen).select("code", "ways", "c.*")
         if known is not None:
             one = one.join(known, "code", "left_anti")
-        steps, n = self.numbered(one, level, batch)
+        steps, n, ways = self.numbered(one, level, batch)
         self.counters["candidates"] += n
-        self.counters["codes"] += steps.agg(F.sum("ways")).first()[0] or 0
+        self.counters["codes"] += ways
         if n and self.options.closure_prune and self.options.order == "level":
             kept = self.scratch.save(growth.closure_prune(steps, patterns, deletion_codes("vlabels", "edges")))
             left = kept.count()
@@ -158,16 +157,16 @@ class _Run:
     def exhaustive(self, most_edges: int | None = None) -> tuple[list[DataFrame], DataFrame]:
         """Pattern tables by level, and the occurrences of the last."""
         patterns, occurrences = self.first_level()
-        levels, level = [patterns], 1
-        while not patterns.isEmpty() and self.fits(level + 1) and (most_edges is None or level < most_edges):
+        levels, level, known = [patterns], 1, patterns.count()
+        while known and self.fits(level + 1) and (most_edges is None or level < most_edges):
             level += 1
             steps, n = self.distinct_children(patterns, level)
             if not n:
                 patterns = self.empty
                 break
-            grown = self.grown(self.kept_occurrences(occurrences, patterns), steps, n)
+            grown = self.grown(self.kept_occurrences(occurrences, patterns, known), steps, n)
             patterns = self.scratch.save(shown(self.counted(grown, steps, level), "code"))
-            occurrences = grown
+            occurrences, known = grown, patterns.count()
             levels.append(patterns)
         return levels, occurrences
 
@@ -184,13 +183,13 @@ class _Run:
                 parts = -(-n // self.options.batch_patterns)
                 stack += [(patterns.where(F.pmod(F.xxhash64("pid"), F.lit(parts)) == k), occurrences, level) for k in range(parts)]
                 continue
-            serial += 1
+            serial, here = serial + 1, n
             steps, n = self.distinct_children(patterns, level + 1, known.get(level + 1), serial)
             if not n:
                 continue
             codes = self.scratch.save(steps.select("code"))
             known[level + 1] = codes if level + 1 not in known else known[level + 1].unionByName(codes)
-            grown = self.grown(self.kept_occurrences(occurrences, patterns), steps, n)
+            grown = self.grown(self.kept_occurrences(occurrences, patterns, here), steps, n)
             children = self.scratch.save(shown(self.counted(grown, steps, level + 1), "code"))
             if not children.isEmpty():
                 found.append(children)
@@ -285,7 +284,7 @@ def _one_run(run: _Run, seeds: DataFrame, occurrences: DataFrame, top: int, modu
     patterns = seeds.withColumn("cls", least if options.reset == "class" else F.lit(0))
     seen: DataFrame | None = None
     out: list[DataFrame] = []
-    level = top
+    level, known = top, patterns.count()
     while run.fits(level + 1):
         level += 1
         made = run.limited(growth.extensions(patterns, ranked))
@@ -293,19 +292,22 @@ def _one_run(run: _Run, seeds: DataFrame, occurrences: DataFrame, top: int, modu
         order = F.xxhash64(F.lit(options.seed), F.lit(number), "pid", "s", "d", "t", "fresh")
         hashed = made.withColumn("f", vec).withColumns({"h": fingerprint.packed_hash(F.col("f"), moduli), "turn": order})
         fresh = fingerprint.unseen(hashed, seen)
-        window = Window.partitionBy("cls", "h", "f").orderBy("turn")
-        steps, n = run.numbered(fresh.withColumn("nth", F.row_number().over(window)).where("nth = 1").drop("nth"), level, number)
+        columns = [c for c in fresh.columns if c not in ("cls", "h", "f")]
+        chosen = F.min_by(F.struct(*columns), F.struct("turn", "pid", "s", "d", "t")).alias("c")
+        steps, n, ways = run.numbered(fresh.groupBy("cls", "h", "f").agg(F.count("*").alias("ways"), chosen).select("cls", "h", "ways", "c.*"), level, number)
         run.counters["candidates"] += n
+        run.counters["hits"] += ways - n
         if not n:
             break
-        grown = run.grown(run.kept_occurrences(occurrences, patterns), steps, n)
+        grown = run.grown(run.kept_occurrences(occurrences, patterns, known), steps, n)
         good = run.scratch.save(shown(run.counted(grown, steps, level), "cls", "h", "turn"))
         winner = good.withColumn("nth", F.row_number().over(Window.partitionBy("cls", "h").orderBy("turn", "pid")))
         on = F.col("nth") == 1
         if options.phi:
             on = on | (hash01(F.lit(options.seed), F.lit(number), F.col("pid")) < _likelihood(options, good))
         patterns = run.scratch.save(winner.where(on).drop("nth"))
-        if patterns.isEmpty():
+        known = patterns.count()
+        if not known:
             break
         new = patterns.select("cls", "h").distinct()
         seen = run.scratch.save(new if seen is None else seen.unionByName(new))
