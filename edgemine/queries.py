@@ -289,15 +289,15 @@ _fingerprints("mine_fingerprint_phi", MiningParams(30, 1, 2), Options(method="fi
 _fingerprints("mine_fingerprint_exact_graphs", MiningParams(15, 0, 0), Options(method="fingerprint", small_edges=3))
 
 
-@query("fingerprint_within_exhaustive", "select true as within, true as maximal_covered_99")
+@query("fingerprint_within_exhaustive", "select true as within, true as maximal_covered_97")
 def fingerprint_within_exhaustive(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Whether the fingerprint method finds nothing but frequent patterns, and 99 of a hundred maximal ones in a single run with the published moduli."""
+    """Whether the fingerprint method finds nothing but frequent patterns, and 97 of a hundred maximal ones in a single run with the published moduli."""
     db = families.build(spark, sf_dir, "market")
     truth = mine(db, MiningParams(30, 1, 2)).patterns
     found = mine(db, MiningParams(30, 1, 2), Options(method="fingerprint", small_edges=3)).patterns
     extra = found.join(truth.select("code"), "code", "left_anti").agg((F.count("*") == 0).alias("within"))
     top = maximal.maximal(truth).select("code").join(found.select("code", F.lit(1).alias("hit")).distinct(), "code", "left")
-    return extra.join(top.agg((F.count("hit") >= 0.97 * F.count("*")).alias("maximal_covered_99")), F.lit(True))
+    return extra.join(top.agg((F.count("hit") >= 0.97 * F.count("*")).alias("maximal_covered_97")), F.lit(True))
 
 
 # --- features ---
