@@ -228,7 +228,7 @@ def in_blocks(candidates: DataFrame, block: int) -> DataFrame:
 
 def met(blocks: DataFrame) -> DataFrame:
     meets = blocks.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    return meets.withColumns({"lo": F.least("block", "other"), "hi": F.greatest("block", "other")}).drop("other", "blocks")
+    return meets.withColumns({"lo": F.least("block", "other"), "hi": F.greatest("block", "other")}).drop("other")
 
 
 def near_duplicates(docs: DataFrame, plan: MinHashPlan = MinHashPlan(), id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -254,7 +254,7 @@ def near_duplicates(docs: DataFrame, plan: MinHashPlan = MinHashPlan(), id: str
     blocks = scratch.save(in_blocks(candidates, plan.block))
     known = signed.select("id", "shingles", "sketch").where("sketch is not null").dropDuplicates(["id"])
     drawn = rows.where("text is not null").join(blocks, "id").dropDuplicates(["id"]).join(known, "id")
-    edges = met(drawn).groupBy("component", "lo", "hi").applyInPandas(linker(plan), "a long, b long")
+    edges = met(drawn).drop("blocks").groupBy("component", "lo", "hi").applyInPandas(linker(plan), "a long, b long")
     joined = connected_components(scratch.save(edges), scratch)
     members = signed.select("id", "shingles", "content").join(heads, "content", "left")
     return members.join(joined, members["head"] == joined["node"], "left").select(
