@@ -151,6 +151,22 @@ def test_fuzzy_lines_are_those_of_all_pairs(spark):
         assert got[k]["text"] == "\n".join(line for n, line in enumerate(t.split("\n")) if n not in want[k])
 
 
+def test_nearly_all_lines_of_the_least_similarity_go(spark):
+    draw = random.Random(12)
+    docs, close = [], 0
+    for k in range(400):
+        words = sentence(draw, draw.randint(10, 60)).split()
+        changed = list(words)
+        for at in draw.sample(range(len(words)), max(1, len(words) // 14)):
+            changed[at] = draw.choice(WORDS)
+        a, b = " ".join(words), " ".join(changed)
+        if a != b and 100 * lev(a, b) <= 10 * max(len(a), len(b)):
+            close += 1
+            docs += [(2 * k, a), (2 * k + 1, b)]
+    dropped = fuzzy_lines.dedup_lines(frame(spark, docs)).where(F.size("dropped") > 0).count()
+    assert close > 200 and dropped >= 0.98 * close
+
+
 @pytest.mark.parametrize("lines", [10, 5_000_000, 10**10])
 def test_masks_catch_all_near_hashes(lines):
     masks = fuzzy_lines.block_masks(lines, fuzzy_lines.LinePlan())
