@@ -35,6 +35,7 @@ _VOCABULARY = f"""
     from (select lang, word, count(*) as n from (select lang, unnest(list_distinct({_WORDS})) as word from documents) group by all)) where r <= 10
 """
 _PLACED = "select {key}, {more} unnest(list_transform(range(1, least(100, len(w)) + 1), lambda k: {{'place': k, 'word': w[k]}}), recursive := true) from (select *, " + _WORDS.replace("{", "{{").replace("}", "}}") + " as w from {table})"
+_PLACED_WHOLE = _PLACED.replace("least(100, len(w))", "len(w)")
 _STEPS = "select x.{key}, least(x.word, y.word) as a, greatest(x.word, y.word) as b, '1' as elabel from means x join means y using ({key}) where y.place - x.place between 1 and 3 and x.word <> y.word"
 
 #: For each family: an intermediate query, its vertices (key, v, vlabel), its edges (key, a, b, elabel) and its key.
@@ -90,6 +91,11 @@ FAMILIES: dict[str, tuple[str, str, str, str]] = {
 }
 
 
+for _name, _key, _old in (("doc", "doc_id", _PLACED.format(key="doc_id", more="lang,", table="documents")), ("bench", "item_id", _PLACED.format(key="item_id", more="", table="benchmark"))):
+    _placed = _PLACED_WHOLE.format(key=_key, more="lang," if _name == "doc" else "", table="documents" if _name == "doc" else "benchmark")
+    FAMILIES[f"{_name}_whole"] = (FAMILIES[_name][0].replace(_old, _placed), *FAMILIES[_name][1:])
+
+
 def parts(name: str) -> str:
     """Common tables raw_v and raw_e of a family."""
     means, v, e, key = FAMILIES[name]

@@ -395,7 +395,7 @@ def deletions_paths_cycles(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def doc_scores(spark: SparkSession, sf_dir: str, params: MiningParams, family: str = "fr") -> DataFrame:
     """(graph_id, doc_id, member, training, score): documents scored by the maximal patterns of three quarters of a language's documents."""
-    db = families.build(spark, sf_dir, "doc")
+    db = families.build(spark, sf_dir, "doc_whole")
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", (F.col("lang") == family).alias("member"))
     known = db.keys.join(docs, "doc_id").withColumn("training", F.col("member") & (F.col("doc_id") % 4 != 3))
     found = mine(classify.restrict(db, known.where("training")), params)

@@ -111,8 +111,10 @@ def vocabulary(spark: SparkSession, sf_dir: str, most: int = 10) -> DataFrame:
     return held.withColumn("rank", rank).where(F.col("rank") <= most).select("lang", "word")
 
 
-def _worded(texts: DataFrame, key: str, known: DataFrame, on: list[str]) -> Parts:
-    placed = texts.select(key, *[c for c in on if c != "word"], F.posexplode(F.slice(words(F.col("text")), 1, 100)).alias("place", "word"))
+def _worded(texts: DataFrame, key: str, known: DataFrame, on: list[str], first: int | None = None) -> Parts:
+    """Vocabulary words of each text, or of its `first` words, and those at most three places apart."""
+    told = words(F.col("text"))
+    placed = texts.select(key, *[c for c in on if c != "word"], F.posexplode(told if first is None else F.slice(told, 1, first)).alias("place", "word"))
     told = placed.join(F.broadcast(known), on).select(key, "place", "word")
     later = told.select(key, F.col("place").alias("next"), F.col("word").alias("b"))
     pairs = told.join(later, key).where("next - place between 1 and 3 and word <> b")
@@ -120,13 +122,31 @@ def _worded(texts: DataFrame, key: str, known: DataFrame, on: list[str]) -> Part
     return told.select(key, F.col("word").alias("v"), F.col("word").alias("vlabel")).distinct(), pairs, [key]
 
 
-def doc(spark: SparkSession, sf_dir: str) -> Parts:
+def _doc(spark: SparkSession, sf_dir: str, first: int | None) -> Parts:
     texts = table(spark, sf_dir, "documents").select("doc_id", "lang", "text")
-    return _worded(texts, "doc_id", vocabulary(spark, sf_dir), ["lang", "word"])
+    return _worded(texts, "doc_id", vocabulary(spark, sf_dir), ["lang", "word"], first)
+
+
+def _bench(spark: SparkSession, sf_dir: str, first: int | None) -> Parts:
+    return _worded(table(spark, sf_dir, "benchmark").select("item_id", "text"), "item_id", vocabulary(spark, sf_dir).select("word").distinct(), ["word"], first)
+
+
+def doc(spark: SparkSession, sf_dir: str) -> Parts:
+    """The first 100 words of each document, as FIXTURES and the SQL define the family; doc_whole has all words."""
+    return _doc(spark, sf_dir, 100)
 
 
 def bench(spark: SparkSession, sf_dir: str) -> Parts:
-    return _worded(table(spark, sf_dir, "benchmark").select("item_id", "text"), "item_id", vocabulary(spark, sf_dir).select("word").distinct(), ["word"])
+    """The first 100 words of each item; bench_whole has all words."""
+    return _bench(spark, sf_dir, 100)
+
+
+def doc_whole(spark: SparkSession, sf_dir: str) -> Parts:
+    return _doc(spark, sf_dir, None)
+
+
+def bench_whole(spark: SparkSession, sf_dir: str) -> Parts:
+    return _bench(spark, sf_dir, None)
 
 
 def neighbour(spark: SparkSession, sf_dir: str) -> Parts:
@@ -149,7 +169,7 @@ def dialogue(spark: SparkSession, sf_dir: str) -> Parts:
 
 
 FAMILIES: dict[str, Callable[[SparkSession, str], Parts]] = {
-    f.__name__: f for f in (market, market_region, market_wide, session, session_half, order, basket, page, doc, supply, neighbour, dialogue, bench)
+    f.__name__: f for f in (market, market_region, market_wide, session, session_half, order, basket, page, doc, supply, neighbour, dialogue, bench, doc_whole, bench_whole)
 }
 
 

@@ -13,7 +13,7 @@ from edgemine.operators import maximal
 from edgemine.operators.matching import Pattern, least_cost, min_absent
 from edgemine.plans import metrics
 from edgemine.plans.engine import Options, mine, named
-from edgemine.sources import io
+from edgemine.sources import families, io
 from pyspark.sql import functions as F
 
 
@@ -162,3 +162,13 @@ def test_text_and_packed_forms_round_trip(spark, tmp_path):
 def test_batches_give_the_same_patterns(spark):
     db = database(spark, U7)
     assert mined(db, 2, 1, 1, options=Options(order="batches", batch_patterns=2)) == mined(db, 2, 1, 1)
+
+
+def test_document_graphs_are_of_whole_texts(spark, tmp_path):
+    late = " ".join(["aa bb"] * 60) + " cc dd"
+    spark.createDataFrame([(1, late, "en"), (2, "cc dd", "en")], "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(1, late)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    for name, key in (("doc_whole", "doc_id"), ("bench_whole", "item_id")):
+        vertices, edges, _ = families.parts(spark, str(tmp_path), name)
+        assert {r["v"] for r in vertices.where(f"{key} = 1").collect()} == {"aa", "bb", "cc", "dd"}
+        assert ("cc", "dd") in {(r["a"], r["b"]) for r in edges.where(f"{key} = 1").collect()}
