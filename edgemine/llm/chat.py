@@ -86,14 +86,19 @@ def _string(value: Column, path: str) -> Column:
 
 
 def _record_paths(value: Column) -> Column:
-    """Sorted paths of a variant's fields: of its own, and of the fields of its lists of objects."""
+    """Sorted paths of a variant's fields: of its own, and of the fields of all elements of its lists of objects."""
     shape = F.schema_of_variant(value)
     own = F.json_object_keys(F.to_json(value))
     kinds = F.try_variant_get(value, "$", "map<string, variant>")
     inner = F.flatten(
         F.transform(
             F.map_entries(F.map_filter(kinds, lambda k, v: F.startswith(F.schema_of_variant(v), F.lit("ARRAY<OBJECT")))),
-            lambda e: F.transform(F.coalesce(F.json_object_keys(F.to_json(F.try_variant_get(e["value"], "$[0]", "variant"))), F.array().cast("array<string>")), lambda k: F.concat(e["key"], F.lit("[]."), k)),
+            lambda e: F.flatten(
+                F.transform(
+                    F.try_variant_get(e["value"], "$", "array<variant>"),
+                    lambda m: F.transform(F.coalesce(F.json_object_keys(F.to_json(m)), F.array().cast("array<string>")), lambda k: F.concat(e["key"], F.lit("[]."), k)),
+                )
+            ),
         )
     )
     return F.when(F.startswith(shape, F.lit("OBJECT")), F.array_sort(F.array_distinct(F.concat(F.coalesce(own, F.array().cast("array<string>")), F.coalesce(inner, F.array().cast("array<string>"))))))
@@ -101,15 +106,16 @@ def _record_paths(value: Column) -> Column:
 
 def json_turns(df: DataFrame, record: str, key: str, layouts=LAYOUTS) -> DataFrame:
     """Turns of JSON records, one record a row and each by the layout its own field paths select: conv_id, turn, role,
-    text, layout. A record that no layout fits, that is null or isn't JSON gives one row with null turn, role, text and
+    text, layout. Fields that no layout names are passed over; of several layouts that fit, the one with most fields counts. A record that no layout fits, that is null or isn't JSON gives one row with null turn, role, text and
     layout, so that it can be counted. Records may differ from row to row.
     """
     parsed = df.select(df[key].alias("conv_id"), F.try_parse_json(df[record]).alias("value"))
-    printed = parsed.withColumn("print", F.sha2(F.array_join(_record_paths(F.col("value")), "\n"), 256))
+    printed = parsed.withColumn("there", _record_paths(F.col("value")))
     turn = "struct<role: string, text: string>"
     chosen, name = F.lit(None).cast(f"array<{turn}>"), F.lit(None).cast("string")
-    for x in layouts:
-        fits = F.col("print") == x.fingerprint
+    for x in sorted(reversed(layouts), key=lambda x: len(x.paths)):  # the last that fits counts
+        named = F.array_intersect("there", F.array(*[F.lit(path) for path in sorted(x.paths)]))
+        fits = F.sha2(F.array_join(F.array_sort(named), "\n"), 256) == x.fingerprint
         if x.turns:
             listed = F.try_variant_get(F.col("value"), f"$['{x.turns}']", "array<variant>")
             made = F.transform(listed, _message(x))
@@ -135,7 +141,7 @@ def table_turns(df: DataFrame, key: str = "conv_id", layouts=(ROWS, *LAYOUTS)) -
     layout = select_layout(df.schema, layouts)
     if layout == ROWS:
         return df.select(df["conv_id"], df["turn"].cast("long").alias("turn"), df["role"], df["text"])
-    return json_turns(df.select(df[key].alias("conv_id"), F.to_json(F.struct(*[df[x.split("[")[0].split(".")[0]] for x in layout.paths if "[" not in x])).alias("record")), "record", "conv_id", (layout,)).drop("layout")
+    return json_turns(df.select(df[key].alias("conv_id"), F.to_json(F.struct(*[df[x.split("[")[0].split(".")[0]] for x in layout.paths if "[" not in x]), {"ignoreNullFields": "false"}).alias("record")), "record", "conv_id", (layout,)).drop("layout")
 
 
 def escaped(text: Column) -> Column:

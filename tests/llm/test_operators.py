@@ -263,6 +263,24 @@ def test_layouts_are_found_by_their_fields(spark):
         chat.select_layout(table.schema)
 
 
+def test_layouts_pass_over_nulls_and_further_fields(spark):
+    typed = spark.createDataFrame([(1, "q", None, "a", 7), (2, None, None, "a", 7), (3, "q", "i", "a", None)], "conv_id long, instruction string, input string, output string, source long")
+    got = sorted(tuple(r) for r in chat.table_turns(typed).collect())
+    assert got == [(1, 0, "user", "q"), (1, 1, "assistant", "a"), (2, 0, "assistant", "a"), (3, 0, "user", "q"), (3, 1, "user", "i"), (3, 2, "assistant", "a")]
+    listed = spark.createDataFrame([(1, [("user", "q", "n"), ("assistant", "a", None)]), (2, [("user", None, "n")])], "conv_id long, messages array<struct<role string, content string, name string>>")
+    assert sorted(map(str, chat.table_turns(listed).collect())) == sorted(map(str, spark.createDataFrame([(1, 0, "user", "q"), (1, 1, "assistant", "a"), (2, 0, "user", None)], "conv_id long, turn long, role string, text string").collect()))
+    records = [
+        '{"id": 4, "prompt": "q", "response": "a"}', '{"source": "s", "instruction": "q", "input": "i", "output": "a"}', '{"id": 1, "messages": [{"role": "user"}, {"role": "assistant", "content": "a", "name": "n"}]}',
+        '{"conversations": [{"from": "human", "value": "q", "weight": 1}], "extra": [{"x": 1}]}',
+    ]
+    turns = chat.json_turns(spark.createDataFrame(list(enumerate(records)), "k long, record string"), "record", "k").orderBy("conv_id", "turn").collect()
+    assert [(r["conv_id"], r["role"], r["text"], r["layout"]) for r in turns] == [
+        (0, "user", "q", "prompt_response"), (0, "assistant", "a", "prompt_response"),
+        (1, "user", "q", "instruction_input"), (1, "user", "i", "instruction_input"), (1, "assistant", "a", "instruction_input"),
+        (2, "user", None, "messages"), (2, "assistant", "a", "messages"), (3, "user", "q", "conversations"),
+    ]
+
+
 def test_ordinal_model_orders_grades(spark):
     draw = random.Random(4)
     kinds = [lambda: "junk### x$$$ %%%" * 5, lambda: sentence(draw, 20) + " meh meh meh", lambda: sentence(draw, 20)]
