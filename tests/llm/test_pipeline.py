@@ -74,3 +74,13 @@ def test_stages_do_what_plain_loops_do(spark, tmp_path):
     key = lambda r: (r["doc_id"], r["piece"], r["start"], r["length"], r["ids_crc32"])
     assert sorted(map(key, corpus_pipeline.run(spark, str(tmp_path)).collect())) == sorted(map(key, packed))
     assert toxicity.LexiconPlan().threshold == 0.7
+
+
+def test_no_husk_of_a_copy_is_left(spark):
+    draw = random.Random(10)
+    said = lambda n: " ".join(draw.choice(WORDS) for _ in range(n))
+    a, b, short = said(30), said(40), "ka lo"
+    texts = [f"{a}\n{short}\n\n{b}\n", f"{a}\n{short}\n\n{b}\n", f"{a}\n\n{b}\nmi ru", short, "", None, f"{a}\n{said(30)}"]
+    docs = spark.createDataFrame([(k, t, 0 if t is None else len(t)) for k, t in enumerate(texts)], "doc_id long, text string, n_chars long")
+    got = {r["doc_id"]: r["text"] for r in corpus_pipeline.drop_repeated_lines(spark, docs, "").collect()}
+    assert got == {0: texts[0], 2: "\nmi ru", 3: short, 4: "", 5: None, 6: texts[6].split("\n")[1]}
