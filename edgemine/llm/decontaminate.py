@@ -21,7 +21,8 @@ class SeedPlan:
     to be the same; of an item shorter than that, all its tokens and as many equal in proportion, rounded up.
 
     The two masks are chosen so that no two substitutions in thirteen tokens spoil all seeds in them: with the given
-    window and equal, no overlap goes unseen. broadcast_rows: the most benchmark seeds, or documents with hits, that are sent to every task; more of them are joined by
+    window and equal, no overlap goes unseen with items of ten tokens or more. Items of eight or nine may be missed when
+    a token is substituted, shorter ones have no seeds. broadcast_rows: the most benchmark seeds, or documents with hits, that are sent to every task; more of them are joined by
     a shuffle.
     """
 
