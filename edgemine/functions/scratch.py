@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -19,27 +22,92 @@ def shared_dir(spark: SparkSession) -> str:
     known = getattr(spark.sparkContext, "_edgemine_scratch", None)
     if known is None:
         known = tempfile.mkdtemp(prefix="edgemine-")
+        atexit.register(shutil.rmtree, known, ignore_errors=True)
         spark.sparkContext._edgemine_scratch = known
     return known
 
 
+#: Folders of this process.
+ROOTS: list[str] = []
+
+
 class Scratch:
-    """Tables written to the shared folder: a cut of lineage that outlives any executor."""
+    """Tables written to the shared folder: a cut of lineage that outlives any executor.
+
+    drop() deletes a table that is no longer read; what a lazy result still reads stays until clean() or, in a local
+    session's own folder, the end of the process.
+    """
 
     def __init__(self, spark: SparkSession) -> None:
         self.spark = spark
-        self.root = f"{shared_dir(spark)}/edgemine-{uuid.uuid4().hex}"
+        self.name = f"edgemine-{uuid.uuid4().hex}"
+        self.root = f"{shared_dir(spark)}/{self.name}"
         self.made = 0
+        ROOTS.append(self.root)
 
-    def save(self, df: DataFrame) -> DataFrame:
-        path = f"{self.root}/{self.made}"
+    def _next(self) -> str:
         self.made += 1
-        df.write.parquet(path)
+        return f"{self.root}/{self.made}"
+
+    def _read(self, df: DataFrame, path: str) -> DataFrame:
         saved = self.spark.read.schema(df.schema).parquet(path)
         saved.scratch_path = path
         return saved
 
+    def save(self, df: DataFrame) -> DataFrame:
+        path = self._next()
+        df.write.parquet(path)
+        return self._read(df, path)
+
+    def save_observed(self, df: DataFrame, **values: Column) -> tuple[DataFrame, dict]:
+        """A written table and aggregates over it, told by the job that writes it."""
+        seen = Observation()
+        saved = self.save(df.observe(seen, *[v.alias(k) for k, v in values.items()]))
+        return saved, seen.get
+
+    def save_counted(self, df: DataFrame) -> tuple[DataFrame, int]:
+        saved, told = self.save_observed(df, n=F.count(F.lit(1)))
+        return saved, told["n"]
+
+    def append(self, df: DataFrame, name: str) -> DataFrame:
+        """The rows of all calls with this name, one scan."""
+        path = f"{self.root}/{name}"
+        df.write.mode("append").parquet(path)
+        return self._read(df, path)
+
+    def save_bucketed(self, df: DataFrame, key: str, lies: bool = False) -> DataFrame:
+        return self.save_bucketed_counted(df, key, lies)[0]
+
+    def save_bucketed_counted(self, df: DataFrame, key: str, lies: bool = False) -> tuple[DataFrame, int]:
+        """A written table bucketed by a column into as many buckets as a shuffle has partitions, and its number of rows.
+
+        Joins and aggregates of such tables by that column need no shuffle. Rows that lie by it already, as those of a join
+        of such tables, are not moved.
+        """
+        path = self._next()
+        table = f"{self.name}_{self.made}".replace("-", "_")
+        buckets = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
+        seen = Observation()
+        lying = df if lies else df.repartition(buckets, key)
+        lying.observe(seen, F.count(F.lit(1)).alias("n")).write.bucketBy(buckets, key).option("path", path).saveAsTable(table)
+        saved = self.spark.table(table)
+        saved.scratch_path = path
+        saved.scratch_table = table
+        return saved, seen.get["n"]
+
     def drop(self, df: DataFrame) -> None:
         """Deletes a table of save() that no later plan reads."""
-        path = self.spark._jvm.org.apache.hadoop.fs.Path(df.scratch_path)
-        path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+        if getattr(df, "scratch_table", None):
+            self.spark.sql(f"drop table if exists {df.scratch_table}")
+        delete(self.spark, df.scratch_path)
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    found = spark._jvm.org.apache.hadoop.fs.Path(path)
+    found.getFileSystem(spark._jsc.hadoopConfiguration()).delete(found, True)
+
+
+def clean(spark: SparkSession) -> None:
+    """Deletes all tables of this process; results that were not written elsewhere are gone with them."""
+    while ROOTS:
+        delete(spark, ROOTS.pop())

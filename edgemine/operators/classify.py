@@ -27,7 +27,7 @@ def score(db: GraphDB, patterns: list[Pattern], beta: int, weighted: bool = Fals
         return graphs.withColumn("score", F.lit(0.0))
     frame, types = patterns_frame(db, patterns)
     scratch = Scratch(db.spark)
-    hosted = scratch.save(growth.hosts(db, types).repartition("graph_id"))
+    hosted = scratch.save_bucketed(growth.hosts(db, types), "graph_id")
     hits = embeddings_of(frame, hosted, beta, scratch).select("pid", "graph_id").distinct()
     weight = F.log1p(F.size("edges")) if weighted else F.lit(1.0)
     weights = frame.select("pid", weight.alias("w"))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..model import GraphDB, MiningParams
@@ -34,7 +34,7 @@ def edge_supports(db: GraphDB, beta: int) -> DataFrame:
         return with_edge.select("a", "b", "l", F.col("type_support").alias("support"), "type_support")
     held = db.vertices.groupBy("graph_id", "vlabel").agg(F.count("*").alias("n"))
     pairs = with_edge.select("a", "b").distinct()
-    first = held.select("graph_id", F.col("vlabel").alias("a"), F.col("n").alias("na")).join(F.broadcast(pairs), "a")
+    first = held.select("graph_id", F.col("vlabel").alias("a"), F.col("n").alias("na")).join(pairs, "a")
     both = first.join(held.select("graph_id", F.col("vlabel").alias("b")), ["graph_id", "b"]).where("a <> b or na >= 2")
     labelled = both.groupBy("a", "b").agg(F.count("*").alias("support"))
     return with_edge.join(labelled, ["a", "b"]).select("a", "b", "l", "support", "type_support")
@@ -92,7 +92,9 @@ def grow_occurrences(occurrences: DataFrame, steps: DataFrame, hosted: DataFrame
     edges are all absent stays unbound (null): which vertex of its label it is matters no more than that there are enough
     of them, and an edge that is present binds it. `eager` binds it at once to each vertex it could be (an ablation).
     """
-    joined = occurrences.join(F.broadcast(steps) if broadcast else steps, "pid").join(hosted, "graph_id")
+    # Hosts first: both lie by graph, so neither moves, and no product with the steps is ever shuffled.
+    placed_in = occurrences.join(hosted.hint("shuffle_hash"), "graph_id")
+    joined = placed_in.join(F.broadcast(steps) if broadcast else steps, "pid")
     enough = F.forall("needs", lambda n: F.coalesce(F.element_at("label_count", n["label"]), F.lit(0)) >= n["count"])
     wide = joined.where(enough).withColumn("base", F.concat("image", F.array_repeat(F.lit(None).cast("int"), F.col("fresh"))))
     base, s, d = F.col("base"), F.col("s"), F.col("d")
@@ -122,10 +124,18 @@ def first_steps(db: GraphDB, types: list[EdgeType]) -> DataFrame:
     return made.select("cid", "pid", "fresh", "s", "d", "t", "k", needed_labels(F.col("vlabels")).alias("needs"), "vlabels", edges.alias("edges"))
 
 
-def extensions(patterns: DataFrame, types: DataFrame) -> DataFrame:
+def rooms(db: GraphDB, gamma: int) -> DataFrame:
+    """(label, most): the most vertices of a label that gamma graphs hold. A row per label, of which there are MOST_LABELS at most."""
+    held = db.vertices.groupBy("graph_id", "vlabel").agg(F.count("*").cast("int").alias("n")).groupBy("vlabel", "n").agg(F.count("*").alias("graphs"))
+    at_least = F.sum("graphs").over(Window.partitionBy("vlabel").orderBy(F.desc("n")))
+    return held.withColumn("graphs", at_least).where(F.col("graphs") >= gamma).groupBy(F.col("vlabel").alias("label")).agg(F.max("n").alias("most"))
+
+
+def extensions(patterns: DataFrame, types: DataFrame, room: DataFrame | None = None) -> DataFrame:
     """Every way to add an edge of the types (t, a, b, …) to each pattern: (pid, fresh, s, d, t, k, needs, vlabels, edges).
 
-    The edge leads from a vertex of the pattern to a new one, or joins two that have no edge between them.
+    The edge leads from a vertex of the pattern to a new one, or joins two that have no edge between them. With `room`, a
+    label comes in no more often than enough graphs have it.
     """
     columns = ["pid", "vlabels", "edges"] + (["cls"] if "cls" in patterns.columns else [])
     here = patterns.select(*columns)
@@ -138,6 +148,11 @@ def extensions(patterns: DataFrame, types: DataFrame) -> DataFrame:
         *columns, *[c for c in types.columns if c == "rank"], F.lit(1).alias("fresh"), F.when(F.col("forward"), F.col("i")).otherwise(n).alias("s"), F.when(F.col("forward"), n).otherwise(F.col("i")).alias("d"), "t",
         F.concat("vlabels", F.array("other")).alias("grown"),
     )
+    if room is not None:
+        other = F.element_at("grown", -1)
+        taken = to_new.withColumns({"new_label": other, "new_count": F.size(F.filter("grown", lambda x: x == other))})
+        fits = F.broadcast(room.select(F.col("label").alias("room_label"), "most"))
+        to_new = taken.join(fits, (F.col("new_label") == F.col("room_label")) & (F.col("new_count") <= F.col("most")), "left_semi").drop("new_label", "new_count")
     second = at.select(*columns, "i", F.col("label").alias("a"), F.posexplode("vlabels").alias("j", "b")).where("i <> j and (a < b or (a = b and i < j))")
     free = second.where(~F.exists("edges", lambda e: ((e["s"] == F.col("i")) & (e["d"] == F.col("j"))) | ((e["s"] == F.col("j")) & (e["d"] == F.col("i")))))
     closing = free.join(F.broadcast(types.drop("l")), ["a", "b"]).select(*columns, *[c for c in types.columns if c == "rank"], F.lit(0).alias("fresh"), F.col("i").alias("s"), F.col("j").alias("d"), "t", F.col("vlabels").alias("grown"))

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from ..functions.scratch import Scratch
 from ..model import GraphDB
 from . import growth
+from .depth import MOST_EDGES
 
 
 @dataclass(frozen=True)
@@ -67,7 +68,10 @@ def patterns_frame(db: GraphDB, patterns: Sequence[Pattern]) -> tuple[DataFrame,
 def embeddings_of(patterns: DataFrame, hosted: DataFrame, beta: int, scratch: Scratch) -> DataFrame:
     """Occurrences (pid, graph_id, image, absent) of patterns (pid, vlabels, edges in growing order), by one growth step an edge."""
     sized = scratch.save(patterns.select("pid", "vlabels", "edges"))
-    count, top = sized.count(), sized.agg(F.max(F.size("edges"))).first()[0] or 0
+    told = sized.agg(F.count("*"), F.max(F.size("edges"))).first()
+    count, top = told[0], told[1] or 0
+    if top > MOST_EDGES:
+        raise ValueError(f"absent edges are bits of a long: {MOST_EDGES} edges at most")
     done: DataFrame | None = None
     occurrences: DataFrame | None = None
     for k in range(top):
@@ -80,7 +84,7 @@ def embeddings_of(patterns: DataFrame, hosted: DataFrame, beta: int, scratch: Sc
             F.lit(k).alias("k"), growth.needed_labels(F.col("vlabels")).alias("needs"),
         )
         source = growth.start(hosted) if occurrences is None else occurrences
-        occurrences = scratch.save(growth.grow_occurrences(source, steps, hosted, beta, count <= growth.BROADCAST_ROWS))
+        occurrences = scratch.save_bucketed(growth.grow_occurrences(source, steps, hosted, beta, count <= growth.BROADCAST_ROWS), "graph_id", lies=True)
         ended = occurrences.join(sized.where(F.size("edges") == k + 1).select("pid"), "pid", "left_semi")
         done = ended if done is None else done.unionByName(ended)
     return done if done is not None else growth.start(hosted).limit(0)
@@ -90,7 +94,7 @@ def embeddings(db: GraphDB, patterns: Sequence[Pattern], beta: int) -> tuple[Dat
     """(patterns frame, occurrences). Vertices without a present edge are null in an image."""
     frame, types = patterns_frame(db, patterns)
     scratch = Scratch(db.spark)
-    hosted = scratch.save(growth.hosts(db, types).repartition("graph_id"))
+    hosted = scratch.save_bucketed(growth.hosts(db, types), "graph_id")
     return frame, embeddings_of(frame, hosted, beta, scratch)
 
 

@@ -38,13 +38,15 @@ def full_types(absent: Column, masks: Column) -> Column:
     )
 
 
-def support_sets(occurrences: DataFrame, patterns: DataFrame) -> DataFrame:
+def support_sets(occurrences: DataFrame, patterns: DataFrame, broadcast: bool = False) -> DataFrame:
     """(pid, graph_id, full_types, exact, least_absent): one row per pattern and supporting graph.
 
+    Over occurrences bucketed by graph, with `broadcast` for patterns of a checked number, nothing is shuffled.
+
     Types count when some occurrence, not necessarily the same for all types, has all their edges.
     """
     masks = patterns.select("pid", type_masks(F.col("edges")).alias("masks"))
-    marked = occurrences.join(masks, "pid").select("pid", "graph_id", full_types(F.col("absent"), F.col("masks")).alias("full"), F.bit_count("absent").alias("lacks"))
+    marked = occurrences.join(F.broadcast(masks) if broadcast else masks, "pid").select("pid", "graph_id", full_types(F.col("absent"), F.col("masks")).alias("full"), F.bit_count("absent").alias("lacks"))
     return marked.groupBy("pid", "graph_id").agg(F.bit_or("full").alias("full_types"), F.min("lacks").cast("int").alias("least_absent"))
 
 

@@ -1,13 +1,15 @@
-"""Mining runs: the exhaustive grower, the exact miner and the fingerprint grower, level by level.
+"""Mining runs: the exhaustive grower, the exact miner and the fingerprint grower.
 
-Each level is a handful of joins and aggregates, written to the shared folder. The pattern table is the small side, the
-occurrence table the large one; it stays dealt by graph, and only (pattern, count) rows are shuffled beside it.
+A database of a checked size goes to every task, and each task searches classes of patterns depth first (operators/depth.py).
+A larger one is mined level by level: hosts and occurrences are tables bucketed by graph, so growth and the flags of
+(pattern, graph) need no shuffle; only counts of patterns are shuffled.
 """
 
 from __future__ import annotations
 
 import random
-from dataclasses import dataclass, field, replace
+from collections.abc import Callable
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -17,21 +19,30 @@ from ..functions import fingerprint
 from ..functions.canonical import canonical_code, deletion_codes
 from ..functions.scratch import Scratch
 from ..model import GraphDB, MiningParams
-from ..operators import growth, support
+from ..operators import depth, growth, support
 
 EDGE = "array<struct<s:int,d:int,t:int>>"
 PATTERN = f"pid long, vlabels array<int>, edges {EDGE}, support long, exact_support long, type_support array<long>, min_type_support long"
+#: Tasks of a search by classes; more classes share them.
+MOST_TASKS = 256
 
 
 @dataclass(frozen=True)
 class Options:
-    """method: "exhaustive", "exact" or "fingerprint". order: "level", or "batches": a stack of parts of the frontier, of at
-    most batch_patterns patterns. small_edges: patterns of fewer edges are always mined exhaustively. moduli, or space for
-    moduli planned from the ranges of the features of small patterns. phi: probability of going on after a hit, or "bridge". reset: "class" or
-    "never". recheck: "all" types of a child or the "new_type" alone.
+    """method: "exhaustive", "exact" or "fingerprint". engine: "classes" sends the database to tasks that search classes of
+    patterns depth first, "levels" mines it level by level, "auto" takes classes for databases of at most sent_rows vertices
+    and edges, and sent_cells cells of a table of labels by graph, where the other options allow it. order, of levels:
+    "level", or "batches": a stack of parts of the frontier, of at most batch_patterns patterns. small_edges: patterns of
+    fewer edges are always mined exhaustively. moduli, or space for moduli planned from the ranges of the features of
+    small patterns. phi: probability of going on after a hit, or "bridge"; by classes a vector is gone on from phi_times at most. reset:
+    "class" or "never". seeds: random growth starts from the "largest" small patterns or from "all". recheck: "all" types of
+    a child or the "new_type" alone. binding "eager", and closure_prune, are of levels.
     """
 
     method: str = "exhaustive"
+    engine: str = "auto"
+    sent_rows: int = 5_000_000
+    sent_cells: int = 20_000_000
     order: str = "level"
     batch_patterns: int = 10_000
     small_edges: int = 6
@@ -41,7 +52,9 @@ class Options:
     runs: int = 1
     seed: int = 42
     phi: float | str = 0.0
+    phi_times: int = 4
     reset: str = "class"
+    seeds: str = "largest"
     binding: str = "lazy"
     recheck: str = "all"
     closure_prune: bool = True
@@ -58,10 +71,14 @@ class Mined:
     types: list[growth.EdgeType]
     db: GraphDB
     params: MiningParams
-    counters: dict[str, int] = field(default_factory=dict)
+    tell: Callable[[], dict[str, int]] = dict
 
+    @property
+    def counters(self) -> dict[str, int]:
+        return self.tell()
 
-class _Run:
+
+class Levels:
     """What the levels of one run share."""
 
     def __init__(self, db: GraphDB, params: MiningParams, options: Options) -> None:
@@ -69,28 +86,32 @@ class _Run:
         self.scratch = Scratch(db.spark)
         self.types = growth.frequent_edges(db, params)
         self.type_rows = growth.types_frame(db, self.types)
-        self.hosts = self.scratch.save(growth.hosts(db, self.types).repartition("graph_id"))
+        self.hosts = self.scratch.save_bucketed(growth.hosts(db, self.types), "graph_id")
+        self.room = growth.rooms(db, params.gamma)
         self.counters = {"candidates": 0, "pruned": 0, "occurrences": 0, "codes": 0, "hits": 0}
         self.empty = db.spark.createDataFrame([], f"{PATTERN}, code string, run int")
+        self.serial = 0
 
     def fits(self, edges: int) -> bool:
-        return self.params.max_edges is None or edges <= self.params.max_edges
+        most = self.params.max_edges
+        if most is None and edges > depth.MOST_EDGES:
+            raise RuntimeError(f"a pattern of {depth.MOST_EDGES} edges may grow: raise gamma or set max_edges")
+        return edges <= min(most or depth.MOST_EDGES, depth.MOST_EDGES)
 
-    def limited(self, steps: DataFrame) -> DataFrame:
+    def candidates(self, patterns: DataFrame, types: DataFrame) -> DataFrame:
         most = self.params.max_vertices
+        steps = growth.extensions(patterns, types, self.room)
         return steps if most is None else steps.where(F.size("vlabels") <= most)
 
     def grown(self, occurrences: DataFrame, steps: DataFrame, count: int) -> DataFrame:
-        """Occurrences of the children, written."""
+        """Occurrences of the children, written by graph."""
         made = growth.grow_occurrences(occurrences, steps.select("cid", "pid", "fresh", "s", "d", "t", "k", "needs"), self.hosts, self.params.beta, count <= growth.BROADCAST_ROWS)
         if self.options.binding == "eager":
             made = self.bound_at_once(made, steps)
-        saved = self.scratch.save(made)
-        if self.options.max_occurrences is not None:
-            n = saved.count()
-            self.counters["occurrences"] += n
-            if n > self.options.max_occurrences:
-                raise RuntimeError(f"{n} occurrences exceed max_occurrences")
+        saved, n = self.scratch.save_bucketed_counted(made, "graph_id", lies=self.options.binding == "lazy")
+        self.counters["occurrences"] += n
+        if self.options.max_occurrences is not None and n > self.options.max_occurrences:
+            raise RuntimeError(f"{n} occurrences exceed max_occurrences")
         return saved
 
     def bound_at_once(self, made: DataFrame, steps: DataFrame) -> DataFrame:
@@ -106,12 +127,13 @@ class _Run:
             wide = wide.withColumn("pick", F.explode(choice)).withColumn("image", F.when(F.col("at") > 0, F.transform("image", lambda x, i: F.when(i == F.col("at") - 1, F.col("pick")).otherwise(x))).otherwise(F.col("image")))
         return wide.select("pid", "graph_id", "image", "absent").distinct()
 
-    def counted(self, occurrences: DataFrame, children: DataFrame, most_types: int) -> DataFrame:
-        """The children (cid, vlabels, edges, …) that are frequent, as patterns."""
+    def counted(self, occurrences: DataFrame, children: DataFrame, most_types: int, count: int) -> DataFrame:
+        """The children (cid, vlabels, edges, …), `count` of them, that are frequent, as patterns."""
         patterns = children.withColumnsRenamed({"pid": "parent", "cid": "pid"})
-        sets = support.support_sets(occurrences, patterns.select("pid", "edges"))
+        small = count <= growth.BROADCAST_ROWS
+        sets = support.support_sets(occurrences, patterns.select("pid", "edges"), small)
         stats = support.supports(sets, most_types)
-        joined = patterns.join(stats, "pid").withColumn("n_types", F.size(F.array_distinct(F.transform("edges", lambda e: e["t"]))))
+        joined = (F.broadcast(patterns) if small else patterns).join(stats, "pid").withColumn("n_types", F.size(F.array_distinct(F.transform("edges", lambda e: e["t"]))))
         if self.options.recheck == "new_type":
             types = F.array_distinct(F.transform("edges", lambda e: e["t"]))
             last = F.get("edges", F.size("edges") - 1)["t"]
@@ -120,83 +142,90 @@ class _Run:
             return joined.where((F.col("support") >= self.params.gamma) & (new >= self.params.least_type_support))
         return support.frequent(joined, self.params)
 
-    def first_level(self) -> tuple[DataFrame, DataFrame]:
+    def first_level(self) -> tuple[DataFrame, DataFrame, int]:
         steps = growth.first_steps(self.db, self.types)
         occurrences = self.grown(growth.start(self.hosts), steps, len(self.types))
-        patterns = self.counted(occurrences, steps, 1).withColumn("code", canonical_code("vlabels", "edges"))
-        return self.scratch.save(shown(patterns, "code")), occurrences
+        patterns = self.counted(occurrences, steps, 1, len(self.types)).withColumn("code", canonical_code("vlabels", "edges"))
+        saved, n = self.scratch.save_counted(shown(patterns, "code"))
+        return saved, occurrences, n
 
     def kept_occurrences(self, occurrences: DataFrame, patterns: DataFrame, count: int) -> DataFrame:
         """Occurrences of the given patterns, `count` of them."""
         return occurrences.join(F.broadcast(patterns.select("pid")) if count <= growth.BROADCAST_ROWS else patterns.select("pid"), "pid", "left_semi")
 
-    def numbered(self, steps: DataFrame, level: int, batch: int = 0) -> tuple[DataFrame, int, int]:
-        """Steps with ids that no other level or batch has, written; their number, and that of the derivations they stand for."""
-        saved = self.scratch.save(steps)
-        with_id = saved.withColumn("cid", F.monotonically_increasing_id() + F.lit((level << 54) + (batch << 42)))
-        told = saved.agg(F.count("*").alias("n"), F.sum("ways").alias("ways")).first()
-        return with_id, told["n"], told["ways"] or 0
+    def numbered(self, steps: DataFrame) -> tuple[DataFrame, int, int]:
+        """Steps with ids that no others of this run have, written with them; their number, and that of the derivations they stand for."""
+        self.serial += 1
+        saved, told = self.scratch.save_observed(steps.withColumn("cid", numbers(self.serial)), n=F.count(F.lit(1)), ways=F.sum("ways"))
+        return saved, told["n"], told["ways"] or 0
 
-    def distinct_children(self, patterns: DataFrame, level: int, known: DataFrame | None = None, batch: int = 0) -> tuple[DataFrame, int]:
+    def distinct_children(self, patterns: DataFrame, known: DataFrame | None = None) -> tuple[DataFrame, int]:
         """One step per structure that no pattern of this level has had before, without those that closure rules out."""
-        made = self.limited(growth.extensions(patterns, self.type_rows)).withColumn("code", canonical_code("vlabels", "edges"))
+        made = self.candidates(patterns, self.type_rows).withColumn("code", canonical_code("vlabels", "edges"))
         chosen = F.min_by(F.struct("pid", "fresh", "s", "d", "t", "k", "needs", "vlabels", "edges"), F.struct("pid", "fresh", "s", "d", "t")).alias("c")
         one = made.groupBy("code").agg(F.count("*").alias("ways"), chosen).select("code", "ways", "c.*")
         if known is not None:
             one = one.join(known, "code", "left_anti")
-        steps, n, ways = self.numbered(one, level, batch)
+        steps, n, ways = self.numbered(one)
         self.counters["candidates"] += n
         self.counters["codes"] += ways
         if n and self.options.closure_prune and self.options.order == "level":
-            kept = self.scratch.save(growth.closure_prune(steps, patterns, deletion_codes("vlabels", "edges")))
-            left = kept.count()
+            kept, left = self.scratch.save_counted(growth.closure_prune(steps, patterns, deletion_codes("vlabels", "edges")))
             self.counters["pruned"] += n - left
             return kept, left
         return steps, n
 
     def exhaustive(self, most_edges: int | None = None) -> tuple[list[DataFrame], DataFrame]:
         """Pattern tables by level, and the occurrences of the last."""
-        patterns, occurrences = self.first_level()
-        levels, level, known = [patterns], 1, patterns.count()
-        while known and self.fits(level + 1) and (most_edges is None or level < most_edges):
+        patterns, occurrences, known = self.first_level()
+        levels, level = [patterns], 1
+        while known and (most_edges is None or level < most_edges) and self.fits(level + 1):
             level += 1
-            steps, n = self.distinct_children(patterns, level)
+            steps, n = self.distinct_children(patterns)
             if not n:
                 patterns = self.empty
                 break
             grown = self.grown(self.kept_occurrences(occurrences, patterns, known), steps, n)
-            patterns = self.scratch.save(shown(self.counted(grown, steps, level), "code"))
-            occurrences, known = grown, patterns.count()
+            patterns, known = self.scratch.save_counted(shown(self.counted(grown, steps, level, n), "code"))
+            self.scratch.drop(occurrences)
+            occurrences = grown
             levels.append(patterns)
         return levels, occurrences
 
     def by_batches(self) -> list[DataFrame]:
         """The same patterns by a stack of frontier batches, so that only one path of occurrence tables is in use."""
-        patterns, occurrences = self.first_level()
-        found, stack, known, serial = [patterns], [(patterns, occurrences, 1)], {}, 0
+        patterns, occurrences, n = self.first_level()
+        found, stack, known = [patterns], [(patterns, occurrences, 1, n)], {}
         while stack:
-            patterns, occurrences, level = stack.pop()
+            patterns, occurrences, level, n = stack.pop()
             if not self.fits(level + 1):
                 continue
-            n = patterns.count()
             if n > self.options.batch_patterns:
                 parts = -(-n // self.options.batch_patterns)
-                stack += [(patterns.where(F.pmod(F.xxhash64("pid"), F.lit(parts)) == k), occurrences, level) for k in range(parts)]
+                for k in range(parts):
+                    part = patterns.where(F.pmod(F.xxhash64("pid"), F.lit(parts)) == k)
+                    stack.append((part, occurrences, level, self.options.batch_patterns))
                 continue
-            serial, here = serial + 1, n
-            steps, n = self.distinct_children(patterns, level + 1, known.get(level + 1), serial)
-            if not n:
+            steps, made = self.distinct_children(patterns, known.get(level + 1))
+            if not made:
                 continue
-            codes = self.scratch.save(steps.select("code"))
-            known[level + 1] = codes if level + 1 not in known else known[level + 1].unionByName(codes)
-            grown = self.grown(self.kept_occurrences(occurrences, patterns, here), steps, n)
-            children = self.scratch.save(shown(self.counted(grown, steps, level + 1), "code"))
-            if not children.isEmpty():
+            known[level + 1] = self.scratch.append(steps.select("code"), f"codes{level + 1}")
+            grown = self.grown(self.kept_occurrences(occurrences, patterns, n), steps, made)
+            children, left = self.scratch.save_counted(shown(self.counted(grown, steps, level + 1, made), "code"))
+            if left:
                 found.append(children)
-                stack.append((children, grown, level + 1))
+                stack.append((children, grown, level + 1, left))
         return found
 
 
+def numbers(serial: int) -> Column:
+    """Ids that rows of another serial number do not have: the serial, 14 bits of the task, 30 of the row in it."""
+    at = F.monotonically_increasing_id()
+    task, row = F.shiftright(at, 33), at.bitwiseAND(F.lit((1 << 33) - 1))
+    full = F.raise_error(F.lit("more tasks or rows of candidates than ids")).cast("long")
+    return F.when((task < 1 << 14) & (row < 1 << 30), F.lit(serial << 44) + F.shiftleft(task, 30) + row).otherwise(full)
+
+
 def shown(patterns: DataFrame, *more: str) -> DataFrame:
     return patterns.select("pid", "vlabels", F.col("edges").cast(EDGE).alias("edges"), "support", "exact_support", "type_support", "min_type_support", *more)
 
@@ -212,21 +241,73 @@ def _sized(patterns: DataFrame) -> DataFrame:
     return patterns.withColumns({"n_edges": F.size("edges"), "n_vertices": F.size("vlabels")})
 
 
+def by_classes(options: Options) -> bool:
+    """Whether the options leave the choice of a search by classes."""
+    return options.engine != "levels" and options.order == "level" and options.binding == "lazy" and set(options.features) <= set(feature_functions.ALL)
+
+
 def mine(db: GraphDB, params: MiningParams, options: Options = Options()) -> Mined:
     """All frequent patterns of a database, or by the fingerprint method those that its runs reach."""
     if options.method == "exact":
         params, options = replace(params, beta=0, alpha=0), replace(options, method="exhaustive")
-    run = _Run(db, params, options)
+    if by_classes(options) and (options.engine == "classes" or depth.fits(db, options.sent_rows, options.sent_cells)):
+        return _classes(db, params, options)
+    run = Levels(db, params, options)
     if options.method == "fingerprint":
         patterns = _fingerprint(run)
     elif options.order == "batches":
         patterns = _union(run.by_batches()).withColumn("run", F.lit(0))
     else:
         patterns = _union(run.exhaustive()[0]).withColumn("run", F.lit(0))
-    return Mined(_sized(patterns), run.types, db, params, run.counters)
+    return Mined(_sized(patterns), run.types, db, params, lambda: run.counters)
 
 
-# --- the fingerprint grower ---
+# --- by classes ---
+
+
+def class_tasks(rarest_first: list[int], options: Options) -> list[tuple[int, list[tuple[int, list[int]]]]]:
+    """(run, [(class, ranks)]) of each task. The first run takes the rarest type first, later ones any order."""
+    tasks, types = [], len(rarest_first)
+    for run in range(1, (options.runs if options.method == "fingerprint" else 1) + 1):
+        ranks = list(rarest_first)
+        if run > 1:
+            random.Random(f"{options.seed}/{run}").shuffle(ranks)
+        shared = 1 if options.reset == "never" and options.method == "fingerprint" else MOST_TASKS
+        tasks += [(run, [(cls, ranks) for cls in range(k, types, shared)]) for k in range(min(shared, types))]
+    return tasks
+
+
+def _classes(db: GraphDB, params: MiningParams, options: Options, packed: depth.Packed | None = None) -> Mined:
+    packed = packed or depth.packed(db, params)
+    types = [growth.EdgeType(t, *kind, *packed.supports[t]) for t, kind in enumerate(packed.kinds)]
+    moduli = options.moduli
+    if options.method == "fingerprint" and options.space is not None:
+        few = replace(params, max_edges=min(params.max_edges or options.small_edges, options.small_edges))
+        small = _classes(db, few, replace(options, method="exhaustive"), packed).patterns
+        vectors = small.select(packed_features(types, db, options.features, F.col("vlabels"), F.col("edges")).alias("f"))
+        moduli = fingerprint.plan_moduli(options.space, fingerprint.feature_ranges(vectors, count=len(options.features)))
+    moduli = moduli[: len(options.features)]
+    search = depth.Search(options.method, options.small_edges, moduli, options.features, options.phi, options.phi_times, options.reset, options.seeds, options.seed, options.recheck, options.max_occurrences)
+    tasks = class_tasks(packed.rarest_first(), options)
+    run = depth.searcher(packed, params, search, tasks)
+    rows = db.spark.range(0, max(len(tasks), 1), 1, max(len(tasks), 1)).where(F.col("id") < len(tasks)).mapInPandas(run, depth.ROWS)
+    saved = Scratch(db.spark).save(rows)
+    patterns = saved.where("pid >= 0").select(*[c for c in saved.columns if c not in ("candidates", "codes", "hits", "counted")])
+    if options.method == "fingerprint":
+        patterns = patterns.withColumn("code", canonical_code("vlabels", "edges"))
+        if options.runs > 1 or options.phi or options.seeds == "all" or options.reset == "never":
+            once = F.row_number().over(Window.partitionBy("code").orderBy("run", "pid"))
+            patterns = patterns.withColumn("nth", once).where("nth = 1").drop("nth")
+
+    def tell() -> dict[str, int]:
+        names = ("candidates", "codes", "hits", "counted")
+        told = saved.where("pid < 0").agg(*[F.sum(c).alias(c) for c in names]).first()
+        return {c: told[c] or 0 for c in names}
+
+    return Mined(_sized(patterns), types, db, params, tell)
+
+
+# --- the fingerprint grower, by levels ---
 
 
 def packed_features(types: list[growth.EdgeType], db: GraphDB, names: tuple[str, ...], vlabels: Column, edges: Column) -> Column:
@@ -245,14 +326,14 @@ def hash01(*parts: Column) -> Column:
     return F.pmod(F.xxhash64(*parts), F.lit(1 << 30)) / float(1 << 30)
 
 
-def _likelihood(options: Options, steps: DataFrame) -> Column:
-    """Probability of going on after a hit; by vulnerability, less for patterns with many connected one-edge-smaller ones."""
+def _likelihood(options: Options) -> Column:
+    """Probability of going on after a hit; "bridge": the likelier the fewer connected patterns with an edge less lead there."""
     if options.phi == "bridge":
-        return 0.5 * (1 - F.least(F.lit(1.0), F.size(deletion_codes("vlabels", "edges")) / (F.size("vlabels") / 2)))
+        return 1 / F.greatest(F.size(deletion_codes("vlabels", "edges")), F.lit(1))
     return F.lit(float(options.phi))
 
 
-def _fingerprint(run: _Run) -> DataFrame:
+def _fingerprint(run: Levels) -> DataFrame:
     options = run.options
     small, occurrences = run.exhaustive(options.small_edges - 1)
     out = [p.withColumn("run", F.lit(0)) for p in small]
@@ -273,9 +354,19 @@ def _fingerprint(run: _Run) -> DataFrame:
     return _union([*out[:top], first])
 
 
-def _one_run(run: _Run, seeds: DataFrame, occurrences: DataFrame, top: int, moduli: tuple[int, ...], number: int) -> list[DataFrame]:
-    """Levels above the small patterns, growing only from patterns whose vectors are new."""
-    options, params = run.options, run.params
+def around(vlabels: Column, edges: Column) -> Column:
+    """A hash of a pattern that isomorphic ones share: of its edges, each with the labels and the sorted neighbourhoods of its ends."""
+    at = F.transform(vlabels, lambda l, i: F.xxhash64(l, F.array_sort(F.transform(F.filter(edges, lambda e: (e["s"] == i) | (e["d"] == i)), lambda e: F.struct(e["t"], (e["s"] == i).alias("out"))))))
+    return F.xxhash64(F.array_sort(F.transform(edges, lambda e: F.struct(e["t"].alias("t"), F.least(F.get(at, e["s"]), F.get(at, e["d"])).alias("a"), F.greatest(F.get(at, e["s"]), F.get(at, e["d"])).alias("b")))))
+
+
+def _one_run(run: Levels, seeds: DataFrame, occurrences: DataFrame, top: int, moduli: tuple[int, ...], number: int) -> list[DataFrame]:
+    """Levels above the small patterns, growing only from patterns whose vectors are new.
+
+    Candidates are counted before one of each vector is drawn, one for each full vector and neighbourhood hash, so that an
+    infrequent candidate shuts no frequent one out that differs in those. A hit of a former level is followed by chance phi.
+    """
+    options = run.options
     shuffled = list(range(len(run.types)))
     random.Random(f"{options.seed}/{number}").shuffle(shuffled)
     ranks = F.array(*[F.lit(shuffled[x.t]) for x in run.types])
@@ -285,34 +376,35 @@ def _one_run(run: _Run, seeds: DataFrame, occurrences: DataFrame, top: int, modu
     seen: DataFrame | None = None
     out: list[DataFrame] = []
     level, known = top, patterns.count()
-    while run.fits(level + 1):
+    vec = packed_features(run.types, run.db, options.features, F.col("vlabels"), F.col("edges"))
+    while known and run.fits(level + 1):
         level += 1
-        made = run.limited(growth.extensions(patterns, ranked))
-        vec = packed_features(run.types, run.db, options.features, F.col("vlabels"), F.col("edges"))
+        made = run.candidates(patterns, ranked)
         order = F.xxhash64(F.lit(options.seed), F.lit(number), "pid", "s", "d", "t", "fresh")
-        hashed = made.withColumn("f", vec).withColumns({"h": fingerprint.packed_hash(F.col("f"), moduli), "turn": order})
-        fresh = fingerprint.unseen(hashed, seen)
-        columns = [c for c in fresh.columns if c not in ("cls", "h", "f")]
+        hashed = made.withColumn("f", vec).withColumns({"h": fingerprint.packed_hash(F.col("f"), moduli), "turn": order, "around": around(F.col("vlabels"), F.col("edges"))})
+        chance = hash01(F.lit(options.seed), F.lit(number), F.col("pid"), F.col("s"), F.col("d"), F.col("t"))
+        if seen is not None and options.phi:
+            marked = hashed.join(seen.withColumn("was", F.lit(True)), ["cls", "h"], "left")
+            hashed = marked.where(F.col("was").isNull() | (chance < _likelihood(options))).drop("was")
+        else:
+            hashed = fingerprint.unseen(hashed, seen)
+        columns = [c for c in hashed.columns if c not in ("cls", "h", "f", "around")]
         chosen = F.min_by(F.struct(*columns), F.struct("turn", "pid", "s", "d", "t")).alias("c")
-        steps, n, ways = run.numbered(fresh.groupBy("cls", "h", "f").agg(F.count("*").alias("ways"), chosen).select("cls", "h", "ways", "c.*"), level, number)
+        steps, n, ways = run.numbered(hashed.groupBy("cls", "h", "f", "around").agg(F.count("*").alias("ways"), chosen).select("cls", "h", "ways", "c.*"))
         run.counters["candidates"] += n
         run.counters["hits"] += ways - n
         if not n:
             break
         grown = run.grown(run.kept_occurrences(occurrences, patterns, known), steps, n)
-        good = run.scratch.save(shown(run.counted(grown, steps, level), "cls", "h", "turn"))
+        good = run.scratch.save(shown(run.counted(grown, steps, level, n), "cls", "h", "turn"))
         winner = good.withColumn("nth", F.row_number().over(Window.partitionBy("cls", "h").orderBy("turn", "pid")))
         on = F.col("nth") == 1
         if options.phi:
-            on = on | (hash01(F.lit(options.seed), F.lit(number), F.col("pid")) < _likelihood(options, good))
-        patterns = run.scratch.save(winner.where(on).drop("nth"))
-        known = patterns.count()
-        if not known:
-            break
-        new = patterns.select("cls", "h").distinct()
-        seen = run.scratch.save(new if seen is None else seen.unionByName(new))
+            on = on | (hash01(F.lit(options.seed), F.lit(number), F.col("pid")) < _likelihood(options))
+        patterns, known = run.scratch.save_counted(winner.where(on).drop("nth"))
+        seen = run.scratch.append(patterns.select("cls", "h").distinct(), f"seen{number}").distinct()
         occurrences = grown
-        out.append(run.scratch.save(shown(patterns.withColumn("code", canonical_code("vlabels", "edges")), "code").withColumn("run", F.lit(number))))
+        out.append(shown(patterns.withColumn("code", canonical_code("vlabels", "edges")), "code").withColumn("run", F.lit(number)))
     return out
 
 

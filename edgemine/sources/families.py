@@ -35,7 +35,7 @@ def _market(spark: SparkSession, sf_dir: str, kind: str, close: float, wide: flo
     sold = lines.join(part, "l_partkey").join(orders, "l_orderkey").join(customer, "o_custkey").join(nation, "c_nationkey")
     region = F.col("n_regionkey").cast("string")
     v = {"segment": F.col("c_mktsegment"), "region": region, "both": F.concat_ws("/", "c_mktsegment", region)}[kind]
-    means = sold.groupBy(*key, v.alias("v")).agg(F.avg("l_quantity").alias("q"))
+    means = Scratch(spark).save(sold.groupBy(*key, v.alias("v")).agg(F.avg("l_quantity").alias("q")))  # read three times
     return means.select(*key, "v", F.col("v").alias("vlabel")), _near(means, key, close, wide), key
 
 
@@ -54,7 +54,7 @@ def market_wide(spark: SparkSession, sf_dir: str) -> Parts:
 def supply(spark: SparkSession, sf_dir: str) -> Parts:
     lines = table(spark, sf_dir, "lineitem").select("l_suppkey", "l_quantity", F.date_format("l_shipdate", "yyyy-MM").alias("month"))
     supplier = table(spark, sf_dir, "supplier").select(F.col("s_suppkey").alias("l_suppkey"), F.col("s_nationkey").alias("v"))
-    means = lines.where("month is not null").join(supplier, "l_suppkey").groupBy("month", "v").agg(F.avg("l_quantity").alias("q"))
+    means = Scratch(spark).save(lines.where("month is not null").join(supplier, "l_suppkey").groupBy("month", "v").agg(F.avg("l_quantity").alias("q")))
     return means.select("month", "v", F.col("v").cast("string").alias("vlabel")), _near(means, ["month"], 0.25, 0.5), ["month"]
 
 

@@ -124,6 +124,12 @@ def test_against_the_definition_with_repeated_labels(spark, seed):
     assert got == want and len(rows) == len(got)
     below = {c for r in rows for c in (canonical(v, e) for v, e in connected_deletions(r["vlabels"], [(e["s"], e["d"], kinds[e["t"]]) for e in r["edges"]]))}
     assert below <= got.keys()
+    by_level = mine(db, MiningParams(3, 1, 1, max_edges=3), Options(engine="levels")).patterns.collect()
+    told = lambda rows: sorted((canonical(r["vlabels"], [(e["s"], e["d"], kinds_of[e["t"]]) for e in r["edges"]]), r["support"], r["exact_support"], r["min_type_support"]) for r in rows)
+    kinds_of = kinds
+    here = told(rows)
+    kinds_of = {x.t: x.l for x in mine(db, MiningParams(3, 1, 1, max_edges=1), Options(engine="levels")).types}
+    assert told(by_level) == here
     eager = mine(db, MiningParams(3, 1, 1, max_edges=2), Options(binding="eager")).patterns
     assert {r["code"] for r in eager.collect()} == {r["code"] for r in rows if r["n_edges"] <= 2}
     part = mine(db, MiningParams(3, 1, 1, max_edges=3), Options(method="fingerprint", small_edges=2)).patterns
