@@ -45,7 +45,7 @@ def test_stages_do_what_plain_loops_do(spark, tmp_path):
     assert {r["doc_id"] for r in seen["toxicity"]} == {k for k in range(90) if k % 6}
     plan = fuzzy_lines.LinePlan()
     lines = [(k, n, line) for k in range(90) if k % 6 and texts[k] for n, line in enumerate(fuzzy_lines.folded_lines(texts[k])) if len(line) >= plan.least_chars]
-    sims = fuzzy_lines.simhashes([x[2].split() for x in lines], minhash.WordHashes())
+    sims = fuzzy_lines.simhashes([x[2] for x in lines])
     first = list(range(len(lines)))
     for i, j in itertools.combinations(range(len(lines)), 2):
         same = lines[i][2] == lines[j][2] or ((int(sims[i]) ^ int(sims[j])) & (2**64 - 1)).bit_count() <= 3 and fuzzy_lines.alike(lines[i][2].decode(), lines[j][2].decode(), plan)
