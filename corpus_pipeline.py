@@ -20,8 +20,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without repeated lines; one that loses lines and keeps none of its own, but blank ones and short repeats, goes. n_chars is counted anew where lines went."""
-    cleaned = fuzzy_lines.replace_text(docs)
-    return cleaned.where("dropped_lines = 0 or own_lines > 0").drop("dropped_lines", "all_lines", "own_lines")
+    return fuzzy_lines.replace_text(docs)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
