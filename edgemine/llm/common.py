@@ -2,12 +2,22 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.scratch import Scratch
 
-__all__ = ["Scratch", "bound", "only", "sent_if_small"]
+__all__ = ["Scratch", "bound", "only", "pieces", "sent_if_small"]
+
+
+def pieces(batches: Iterator[pd.DataFrame], rows: int = 500) -> Iterator[pd.DataFrame]:
+    """Batches of at most `rows` rows, so that what a batch unfolds to stays small beside it."""
+    for batch in batches:
+        for at in range(0, len(batch), rows):
+            yield batch.iloc[at : at + rows]
 
 
 def only(df: DataFrame, **columns: str) -> DataFrame:

@@ -70,13 +70,15 @@ def _steps(n: int, top: int):
 
 
 def logarithmic(value: Column, bits: int) -> Column:
-    """A size as its logarithm, two steps a doubling, cut to the grid."""
-    return F.least(F.floor(F.log2(F.greatest(value, F.lit(1)).cast("double")) * 2), F.lit((1 << bits) - 1)).cast("long")
+    """A size of 1 or more, up to 2 ** 31, as its logarithm, two steps a doubling, cut to the grid: the binary digits of its square say it exactly."""
+    square = F.greatest(value, F.lit(1)).cast("long") * F.greatest(value, F.lit(1)).cast("long")
+    return F.least(F.length(F.bin(square)) - 1, F.lit((1 << bits) - 1)).cast("long")
 
 
 def spread(value: Column, bits: int) -> Column:
-    """A name as the top bits of its hash; null like an empty name."""
-    return F.shiftrightunsigned(F.xxhash64(F.coalesce(value, F.lit(""))), 64 - bits)
+    """A name as the top bits of its digest; null like an empty name."""
+    digits = F.substring(F.md5(F.coalesce(value.cast("string"), F.lit("")).cast("binary")), 1, 8)
+    return F.shiftrightunsigned(F.conv(digits, 16, 10).cast("long"), 32 - bits)
 
 
 def ordered(rows: DataFrame, key: Column, ties: list[str], scratch: Scratch) -> tuple[DataFrame, int]:
@@ -104,17 +106,18 @@ def cut_runs(placed: DataFrame, total: int, shards: int) -> DataFrame:
     return placed.withColumn("shard", shard).withColumn("slot", F.col("place") - start)
 
 
-def document_shards(docs: DataFrame, plan: CurvePlan = CurvePlan()) -> DataFrame:
+def document_shards(docs: DataFrame, plan: CurvePlan = CurvePlan(), at: str | None = None) -> DataFrame:
     """doc_id, size, text_crc32, law, shard, slot, grown_shard, curve, and the dimensions lang, source, chars of a row.
 
     Rows are ordered along the curve through (language, source, size), copies of a text next to each other within a cell,
     and cut into plan.shards runs; the law is `rows`: their lengths differ by one at most. Nulls are quantised like empty
-    names, a null text has size 1. Repeated rows each take a slot; an empty table gives no rows.
+    names, a null text has size 1. Repeated rows each take a slot; an empty table gives no rows. `at` names a column that is carried along.
     """
     scratch = Scratch(docs.sparkSession)
     size = (F.coalesce(F.octet_length(docs["text"]), F.lit(0)) + 1).cast("long")
     rows = docs.select(
         docs["doc_id"].alias("doc_id"),
+        *([docs[at]] if at else []),
         size.alias("size"),
         F.crc32(F.coalesce(docs["text"], F.lit("")).cast("binary")).alias("text_crc32"),
         spread(docs["lang"], plan.bits).alias("lang_cell"),
@@ -124,15 +127,23 @@ def document_shards(docs: DataFrame, plan: CurvePlan = CurvePlan()) -> DataFrame
     key = hilbert_index([F.col("lang_cell"), F.col("source_cell"), F.col("size_cell")], plan.bits)
     placed, total = ordered(rows, key, ["text_crc32", "doc_id"], scratch)
     return cut_runs(placed, total, plan.shards).select(
-        "doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "curve", "lang_cell", "source_cell", "size_cell"
+        "doc_id", *([at] if at else []), "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "curve", "lang_cell", "source_cell", "size_cell"
     )
 
 
 def write_shards(docs: DataFrame, path: str, plan: CurvePlan = CurvePlan()) -> DataFrame:
-    """Writes the documents, a folder per shard, in slot order; returns each shard's bounds, for prune()."""
-    placed = document_shards(docs, plan).withColumnRenamed("doc_id", "placed_id")
-    joined = docs.join(placed.drop("size", "text_crc32", "law", "grown_shard", "curve"), docs["doc_id"].eqNullSafe(F.col("placed_id"))).drop("placed_id")
-    joined.repartitionByRange("shard", "slot").sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
+    """Writes the documents, a folder per shard, in slot order; returns each shard's bounds, for prune().
+
+    Each row takes one slot: rows are told apart by their place in a written copy, so repeated ids stay as many as they are.
+    The columns that this adds are shard_of_row, the folder, and slot_of_row; others of the input may have any names but these.
+    """
+    scratch = Scratch(docs.sparkSession)
+    copy = scratch.save(docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row")))
+    named = scratch.save(copy.select("row", F.concat_ws("/", "_metadata.file_name", "_metadata.row_index").alias("at")))
+    placed = document_shards(named.select("row.*", F.col("at").alias("at_of_row")), plan, "at_of_row")
+    slots = placed.select("at_of_row", F.col("shard").alias("shard_of_row"), F.col("slot").alias("slot_of_row"))
+    joined = named.join(slots, named["at"] == slots["at_of_row"]).select("row.*", "shard_of_row", "slot_of_row")
+    joined.repartitionByRange("shard_of_row", "slot_of_row").sortWithinPartitions("shard_of_row", "slot_of_row").write.partitionBy("shard_of_row").parquet(path)
     cells = ["lang_cell", "source_cell", "size_cell"]
     return placed.groupBy("shard").agg(F.count("*").alias("rows"), *[f(c).alias(f"{n}_{c}") for c in cells for n, f in (("least", F.min), ("most", F.max))])
 

@@ -8,9 +8,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import xxhash
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from .common import only
+from .common import only, pieces
 
 #: Parts of lines that belong to a page rather than to its text.
 BOILERPLATE = (
@@ -34,17 +36,40 @@ class RulePlan:
     """A line fails as navigation with `separators` marks between its words; as marked when `marks` or more of its words
     in a hundred carry a symbol of [#*$%&|<>]; as shouted when it has `shouted` words, all in capitals and half of them
     ending in !; as unfinished when it has `unfinished` words or more and no mark of an end; as boilerplate when it holds such a
-    phrase. A document fails when the failing lines hold over `lost` of a hundred characters of its lines.
+    phrase; as common when it stands after `contexts` different lines or more in the corpus, and after one for every thousand
+    documents times `common`: a line that copies of a text repeat has one line before it, one of a site's frame has many.
+    A document fails when the failing lines hold over `lost` of a hundred characters of its lines.
     """
 
     separators: int = 3
     marks: int = 30
     shouted: int = 3
     unfinished: int = 40
+    contexts: int = 20
+    common: int = 2
     lost: int = 50
 
 
-def line_fails(line: str, plan: RulePlan) -> str | None:
+#: Spark's xxhash64 begins with this seed; the second hash of a line begins with that of a word.
+SEED = 42
+SECOND = xxhash.xxh64_intdigest(b"line", SEED)
+
+
+def common_lines(docs: DataFrame, plan: RulePlan) -> dict[int, int]:
+    """Two hashes of each common line of a table (text). By the share that makes a line common there are at most
+    1000 / plan.common times the mean number of lines of a document, whatever the number of documents.
+    """
+    texts = docs.where("text is not null").select(F.split("text", "\n", -1).alias("lines"))
+    before = F.concat(F.array(F.lit("")), F.slice("lines", 1, F.size("lines") - 1))
+    told = texts.select(F.explode(F.arrays_zip(F.col("lines").alias("line"), before.alias("before"))).alias("x")).select("x.line", "x.before")
+    worded = told.where(F.col("line").rlike("[^\\x20\\x09-\\x0D]"))
+    seen = worded.select(F.xxhash64("line").alias("one"), F.xxhash64(F.lit("line"), "line").alias("two"), F.xxhash64("before").alias("before")).distinct()
+    least = max(plan.contexts, -(-plan.common * docs.count() // 1000))
+    rows = seen.groupBy("one", "two").agg(F.count("*").alias("n")).where(F.col("n") >= least).select("one", "two").collect()
+    return {r["one"] % (1 << 64): r["two"] % (1 << 64) for r in rows}
+
+
+def line_fails(line: str, plan: RulePlan, common: dict[int, int] | None = None) -> str | None:
     """The rule that a line with a word fails first."""
     n = len(_NAVIGATION.findall(line))
     if n >= plan.separators:
@@ -58,6 +83,11 @@ def line_fails(line: str, plan: RulePlan) -> str | None:
         return "unfinished"
     if _BOILERPLATE.search(line.lower()):
         return "boilerplate"
+    if common:
+        data = line.encode("utf-8", "surrogatepass")
+        two = common.get(xxhash.xxh64_intdigest(data, SEED))
+        if two is not None and two == xxhash.xxh64_intdigest(data, SECOND):
+            return "common"
     return None
 
 
@@ -84,7 +114,7 @@ def repeated_words(words: list[bytes], size: int = 8) -> int:
     return int((edge.cumsum() > 0).sum())
 
 
-def judge(text: str | None, plan: RulePlan) -> tuple:
+def judge(text: str | None, plan: RulePlan, common: dict[int, int] | None = None) -> tuple:
     data = (text or "").encode("utf-8", "surrogatepass")
     words = data.split()
     chars = len(b"".join(words).translate(None, _TRAILING))
@@ -99,7 +129,7 @@ def judge(text: str | None, plan: RulePlan) -> tuple:
             repeats += line in seen
             seen.add(line)
             held += len(line)
-            if line_fails(line, plan):
+            if line_fails(line, plan, common):
                 failing += 1
                 lost += len(line)
                 continue
@@ -114,12 +144,12 @@ def judge(text: str | None, plan: RulePlan) -> tuple:
 _TRAILING = bytes(range(0x80, 0xC0))
 
 
-def judged(plan: RulePlan):
+def judged(plan: RulePlan, common: dict[int, int]):
     names = [x.split()[0] for x in SCHEMA.split(", ")][1:]
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            rows = pd.DataFrame([judge(t, plan) for t in batch["text"]], columns=names)
+        for batch in pieces(batches):
+            rows = pd.DataFrame([judge(t, plan, common) for t in batch["text"]], columns=names)
             yield pd.concat([batch["id"].astype("Int64").reset_index(drop=True), rows], axis=1)
 
     return run
@@ -134,4 +164,4 @@ def line_first(docs: DataFrame, plan: RulePlan = RulePlan()) -> DataFrame:
     than doc_id and text are not read.
     """
     rows = only(docs, id="doc_id", text="text").selectExpr("cast(id as long) as id", "text")
-    return rows.mapInPandas(judged(plan), SCHEMA).withColumnRenamed("id", "doc_id")
+    return rows.mapInPandas(judged(plan, common_lines(rows, plan)), SCHEMA).withColumnRenamed("id", "doc_id")

@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, only, sent_if_small
+from .common import Scratch, only, pieces, sent_if_small
 from .components import connected_components
 
 M64 = (1 << 64) - 1
@@ -165,7 +165,7 @@ def signer(plan: MinHashPlan):
     def sign(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         known = WordHashes()
         flips, factors = permutations(plan)
-        for batch in batches:
+        for batch in pieces(batches):
             rows = []
             for text in batch["text"]:
                 words = words_of(text) if text else []
@@ -180,41 +180,70 @@ def signer(plan: MinHashPlan):
     return sign
 
 
+def open_pairs(sketches: np.ndarray, sizes: np.ndarray, blocks: np.ndarray, lo: int, hi: int, plan: MinHashPlan) -> np.ndarray:
+    """(differing minima, place, place) of the pairs of a block, or of two, that sketches and sizes leave open; the closest first."""
+    limit, own = most_apart(plan), lo == hi
+    first = np.arange(len(sizes)) if own else np.flatnonzero(blocks == lo)
+    second = first if own else np.flatnonzero(blocks == hi)
+    found = [np.empty((3, 0), np.int64)]
+    for at in range(0, len(first), 512):
+        part = first[at : at + 512]
+        apart = differing(sketches[part], sketches[second], plan)
+        open_ = (apart <= limit) & (100 * np.minimum(sizes[part, None], sizes[second]) >= plan.similar * np.maximum(sizes[part, None], sizes[second]))
+        if own:
+            open_ &= part[:, None] < second
+        x, y = np.nonzero(open_)
+        found.append(np.stack([apart[x, y].astype(np.int64), part[x], second[y]]))
+    pairs = np.concatenate(found, axis=1)
+    return pairs[:, np.argsort(pairs[0], kind="stable")]
+
+
+def groups_of(batch: pd.DataFrame) -> Iterator[tuple[pd.DataFrame, np.ndarray]]:
+    """The components of a batch, with their sketches."""
+    for _, group in batch.groupby("component", sort=False):
+        yield group, np.frombuffer(b"".join(group["sketch"]), np.uint64).reshape(len(group), -1)
+
+
+def opener(plan: MinHashPlan):
+    """Of two blocks that meet, the documents that some pair leaves open: the others' texts need not come."""
+
+    def run(batch: pd.DataFrame) -> pd.DataFrame:
+        lo, hi = int(batch["lo"].iloc[0]), int(batch["hi"].iloc[0])
+        kept = []
+        for group, sketches in groups_of(batch):
+            pairs = open_pairs(sketches, group["shingles"].to_numpy(), group["block"].to_numpy(), lo, hi, plan)
+            kept.append(group.iloc[np.unique(pairs[1:])])
+        return pd.concat(kept)[["id", "component", "block", "lo", "hi", "shingles", "sketch"]]
+
+    return run
+
+
 def linker(plan: MinHashPlan):
-    limit = most_apart(plan)
+    """Links between documents of a component, or of two of its blocks, decided on full sets. A batch may hold many components."""
 
     def links(batch: pd.DataFrame) -> pd.DataFrame:
         known = WordHashes()
-        sets: dict[int, frozenset] = {}
-        texts, ids = batch["text"].tolist(), batch["id"].tolist()
-
-        def shingles(k: int) -> frozenset:
-            if k not in sets:
-                sets[k] = frozenset(shingle_hashes(words_of(texts[k]), plan.words, known).tolist())
-            return sets[k]
-
-        def linked(i: int, j: int) -> bool:
-            common = len(shingles(i) & shingles(j))
-            return 100 * common >= plan.similar * (len(shingles(i)) + len(shingles(j)) - common)
-
-        sketches = np.frombuffer(b"".join(batch["sketch"]), np.uint64).reshape(len(batch), -1)
-        sizes = batch["shingles"].to_numpy()
-        own = batch["lo"].iloc[0] == batch["hi"].iloc[0]
-        first = np.arange(len(batch)) if own else np.flatnonzero(batch["block"] == batch["lo"])
-        second = first if own else np.flatnonzero(batch["block"] == batch["hi"])
-        found = []
-        for at in range(0, len(first), 512):
-            part = first[at : at + 512]
-            apart = differing(sketches[part], sketches[second], plan)
-            open_ = (apart <= limit) & (100 * np.minimum(sizes[part, None], sizes[second]) >= plan.similar * np.maximum(sizes[part, None], sizes[second]))
-            if own:
-                open_ &= part[:, None] < second
-            x, y = np.nonzero(open_)
-            found.append(np.stack([apart[x, y].astype(np.int64), part[x], second[y]]))
-        pairs = np.concatenate(found, axis=1) if found else np.empty((3, 0), np.int64)
-        pairs = pairs[:, np.argsort(pairs[0], kind="stable")]
-        kept = forest(zip(pairs[1].tolist(), pairs[2].tolist(), strict=True), len(batch), linked)
-        return pd.DataFrame([(ids[i], ids[j]) for i, j in kept], columns=["a", "b"], dtype="int64")
+        lo, hi = int(batch["lo"].iloc[0]), int(batch["hi"].iloc[0])
+        found: list[tuple[int, int]] = []
+        for group, sketches in groups_of(batch):
+            sets: dict[int, np.ndarray] = {}
+            texts, ids = group["text"].tolist(), group["id"].tolist()
+
+            def shingles(k: int, texts=texts, sets=sets) -> np.ndarray:
+                if k not in sets:
+                    sets[k] = shingle_hashes(words_of(texts[k]), plan.words, known)
+                return sets[k]
+
+            def linked(i: int, j: int, shingles=shingles) -> bool:
+                both = np.concatenate([shingles(i), shingles(j)])
+                both.sort(kind="stable")
+                common = int(np.count_nonzero(both[1:] == both[:-1]))
+                return 100 * common >= plan.similar * (len(both) - common)
+
+            pairs = open_pairs(sketches, group["shingles"].to_numpy(), group["block"].to_numpy(), lo, hi, plan)
+            kept = forest(zip(pairs[1].tolist(), pairs[2].tolist(), strict=True), len(group), linked)
+            found += [(ids[i], ids[j]) for i, j in kept]
+        return pd.DataFrame(found, columns=["a", "b"], dtype="int64")
 
     return links
 
@@ -251,10 +280,18 @@ def near_duplicates(docs: DataFrame, plan: MinHashPlan = MinHashPlan(), id: str
     buckets = keyed.groupBy("band").agg(F.min("id").alias("pivot"), F.max("id").alias("last")).where("pivot < last").drop("last")
     stars = keyed.join(buckets, "band").where("id <> pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct()
     candidates = connected_components(stars, scratch)
-    blocks = scratch.save(in_blocks(candidates, plan.block))
+    blocks, count = scratch.save_counted(in_blocks(candidates, plan.block))
     known = signed.select("id", "shingles", "sketch").where("sketch is not null").dropDuplicates(["id"])
-    drawn = rows.where("text is not null").join(blocks, "id").dropDuplicates(["id"]).join(known, "id")
-    edges = met(drawn).drop("blocks").groupBy("component", "lo", "hi").applyInPandas(linker(plan), "a long, b long")
+    sketched = scratch.save(blocks.join(known, "id"))
+    # Components of one block share tasks, some hundreds of documents each; those of more meet by sketches first.
+    one = sketched.where("blocks = 1").select("*", F.lit(0).alias("lo"), F.lit(0).alias("hi")).drop("blocks")
+    more = met(sketched.where("blocks > 1")).drop("blocks")
+    need = "id long, component long, block int, lo int, hi int, shingles long, sketch binary"
+    asked = one.unionByName(more.groupBy("component", "lo", "hi").applyInPandas(opener(plan), need))
+    texts = rows.where("text is not null").join(blocks.select("id"), "id", "left_semi").dropDuplicates(["id"])
+    small = F.col("lo") + F.col("hi") + F.col("block") == 0
+    deal = F.when(small, F.pmod(F.xxhash64("component"), F.lit(count // plan.block + 1))).otherwise(F.col("component"))
+    edges = texts.join(asked, "id").withColumn("deal", deal).groupBy("deal", "lo", "hi").applyInPandas(linker(plan), "a long, b long")
     joined = connected_components(scratch.save(edges), scratch)
     members = signed.select("id", "shingles", "content").join(heads, "content", "left")
     return members.join(joined, members["head"] == joined["node"], "left").select(

@@ -14,10 +14,10 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, only
+from .common import Scratch, only, pieces
 
 _LETTERS = re.compile(r"[^\W\d_]+")
 _DIGITS = re.compile(r"\d+")
@@ -119,13 +119,18 @@ def fitter(levels: int, plan: GradePlan):
     return run
 
 
+def held_out(id) -> Column:
+    """Rows whose labels are never learned from: every third by the checksum of the id."""
+    return F.crc32(id.cast("string").cast("binary")) % 3 == 1
+
+
 def learn(docs: DataFrame, labels: DataFrame, plan: GradePlan = GradePlan()) -> Grader:
     """A grader from documents and labels (doc_id, quality, toxic): grade 0 for poor quality, 1 for good quality in a toxic
     text, 2 for good quality in another. The sample is fitted in one task, whose size plan.sample_rows bounds.
 
-    Labels with a null id or quality teach nothing; a null toxic counts as 0. Without labelled rows every document is kept.
+    Labels that are held out, and those with a null id or quality, teach nothing; a null toxic counts as 0. Without labelled rows every document is kept.
     """
-    graded = labels.select(labels["doc_id"].alias("id"), (labels["quality"] * (2 - F.coalesce(labels["toxic"], F.lit(0)))).cast("int").alias("grade")).where("id is not null and grade between 0 and 2")
+    graded = labels.select(labels["doc_id"].alias("id"), (labels["quality"] * (2 - F.coalesce(labels["toxic"], F.lit(0)))).cast("int").alias("grade")).where("id is not null and grade between 0 and 2").where(~held_out(F.col("id")))
     n = graded.count()
     share = min(1.0, plan.sample_rows / n) if n else 1.0
     drawn = graded.where(F.pmod(F.xxhash64(F.lit("draw"), "id"), F.lit(1_000_000)) < math.ceil(share * 1_000_000))
@@ -141,7 +146,7 @@ def grade_scorer(grader: Grader, plan: GradePlan):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         weights = grader.weights.tolist()
         known = BucketSums(plan.buckets, lambda w, s: weights[w] + weights[s])
-        for batch in batches:
+        for batch in pieces(batches):
             scores = np.zeros(len(batch))
             for k, text in enumerate(batch["text"]):
                 chunks = text.split() if text else []

@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import Scratch, only
+from .common import pieces as chunks
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 #: Fixed value: how byte-level tokenizers split a text before merging.
@@ -28,15 +29,18 @@ PATTERN = r"""'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S
 class PackPlan:
     """tokens, documents, attention: what a sequence holds at most; a piece of n tokens has an attention cost of n * n.
     score: "norm" takes the sequence with the least weighted norm of what remains after the piece, "dot" the one with the
-    largest weighted product of the piece and what remains before. weights: of tokens, documents and attention. group:
-    pieces packed in one task.
+    largest weighted product of the piece and what remains before. weights: of tokens, documents and attention, each as a
+    share of its capacity; the defaults let every one of the three tell between sequences. group: pieces packed in one task.
+
+    By default a sequence holds any number of documents and any attention that its tokens allow, so these two capacities act through the
+    score alone; lower documents to cap the documents of a sequence.
     """
 
     tokens: int = 2048
     documents: int = 2048
     attention: int = 2048 * 2048
     score: str = "norm"
-    weights: tuple[float, float, float] = (1.0, 0.0, 0.0)
+    weights: tuple[float, float, float] = (1.0, 0.1, 0.1)
     group: int = 16_000
 
 
@@ -84,7 +88,7 @@ def cutter(path: str, plan: PackPlan, end: int):
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         ids = TextIds(path)
         stop, size = np.array([end], "<u4").tobytes(), 4 * plan.tokens
-        for batch in batches:
+        for batch in chunks(batches):
             rows = []
             for doc, text in zip(batch["id"], batch["text"], strict=True):
                 data = (ids(text) if text else b"") + stop
@@ -136,11 +140,17 @@ def best_fit(lengths: np.ndarray, plan: PackPlan) -> tuple[np.ndarray, np.ndarra
     return places, offsets
 
 
+#: Bits of a sequence's number within its group; the group's number stands above them.
+PLACE_BITS = 20
+
+
 def packer(plan: PackPlan):
     def pack(batch: pd.DataFrame) -> pd.DataFrame:
         batch = batch.sort_values(["length", "doc_id", "piece", "ids_crc32"], ascending=[False, True, True, True], kind="stable")
         places, offsets = best_fit(batch["length"].to_numpy(), plan)
-        return batch.assign(sequence_id=places * 2**20 + int(batch["deal"].iloc[0]) if len(batch) else places, offset=offsets)[["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"]]
+        if len(batch) >= 1 << PLACE_BITS:
+            raise ValueError("a group of pieces is larger than the numbers of its sequences")
+        return batch.assign(sequence_id=batch["deal"].to_numpy(np.int64) << PLACE_BITS | places, offset=offsets)[["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"]]
 
     return pack
 
@@ -161,7 +171,8 @@ def pack(docs: DataFrame, tokenizer: str, plan: PackPlan = PackPlan(), end: int
     whole = F.col("length") == plan.tokens
     short = pieces.where(~whole)
     groups = max(1, -(-short.count() // plan.group))
-    dealt = short.withColumn("deal", F.pmod(F.xxhash64("doc_id", "piece", F.monotonically_increasing_id()), F.lit(groups)))
+    # The row's place in its file tells repeated rows apart, and is the same when a task runs again.
+    dealt = short.withColumn("deal", F.pmod(F.xxhash64("doc_id", "piece", "_metadata.file_name", "_metadata.row_index"), F.lit(groups)))
     packed = dealt.groupBy("deal").applyInPandas(packer(plan), f"{PIECES}, sequence_id long, offset long")
     alone = pieces.where(whole).select("*", (-1 - F.monotonically_increasing_id()).alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
     return packed.unionByName(alone)

@@ -26,8 +26,8 @@ shingles as (
   select distinct doc_id, unnest(case when len(words) = 0 then [] when len(words) < 3 then [array_to_string(words, ' ')]
     else list_transform(range(1, len(words) - 1), lambda k: words[k] || ' ' || words[k + 1] || ' ' || words[k + 2]) end) as shingle from texts),
 sizes as (select doc_id, count(*) as n from shingles group by doc_id),
-common as (select a.doc_id as a, b.doc_id as b, count(*) as both from shingles a join shingles b on a.shingle = b.shingle and a.doc_id < b.doc_id group by 1, 2),
-links as (select a, b from common join sizes x on x.doc_id = a join sizes y on y.doc_id = b where 100 * both >= 85 * (x.n + y.n - both)),
+common as (select a.doc_id as a, b.doc_id as b, count(*) as shared from shingles a join shingles b on a.shingle = b.shingle and a.doc_id < b.doc_id group by 1, 2),
+links as (select a, b from common join sizes x on x.doc_id = a join sizes y on y.doc_id = b where 100 * shared >= 85 * (x.n + y.n - shared)),
 ways as (select a as u, b as v from links union all select b, a from links),
 reach as (select doc_id as u, doc_id as v from documents union select r.u, w.v from reach r join ways w on w.u = r.v),
 least as (select u, min(v) as component_id from reach group by u)
@@ -41,7 +41,7 @@ def op2_association_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 OP2_SQL = """
-with cut as (select page_id, strpos(url, '://') as p, url from pages),
+with recursive cut as (select page_id, strpos(url, '://') as p, url from pages),
 urls as (
   select page_id,
     case when p > 0 then translate(regexp_extract(substr(url, p + 3), '^([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') else '' end as host,
@@ -56,16 +56,18 @@ tokens as (
     union all select page_id, 'path:' || unnest(string_split(regexp_replace(path, '[0-9]+', '#', 'g'), '/')) from urls) where token not like '%:'),
 taught as (select page_id, quality = 0 as bad from pages join labels on page_id = doc_id where quality is not null),
 least as (select greatest(0.002, least(1.0, 10.0 / count(*))) * count(*) as n from taught),
-held as (select page_id, token, bad from tokens join taught using (page_id)),
-ones as (select token, count(*) as n, count(*) filter (bad) as n_bad from held group by token),
-rules1 as (select token from ones, least where n_bad >= ceil(round(least.n, 6)) and n_bad >= 0.6 * ones.n),
-twos as (select a.token as x, b.token as y, count(*) as n, count(*) filter (a.bad) as n_bad from held a join held b on a.page_id = b.page_id and a.token < b.token group by 1, 2),
-rules2 as (select x, y from twos, least where n_bad >= ceil(round(least.n, 6)) and n_bad >= 0.6 * twos.n),
-hit as (
-  select page_id from tokens join rules1 using (token)
-  union select a.page_id from rules2 join tokens a on a.token = x join tokens b on b.token = y and a.page_id = b.page_id)
+ones as (select token, list(page_id) filter (bad) as pages from tokens join taught using (page_id) group by token),
+sets(items, pages) as (
+  select [token], pages from ones, least where len(pages) >= ceil(round(least.n, 6))
+  union all
+  select list_append(items, token), list_intersect(sets.pages, ones.pages) from sets, ones, least
+  where token > items[-1] and len(list_intersect(sets.pages, ones.pages)) >= ceil(round(least.n, 6))),
+lists as (select page_id, list(token) as held from tokens group by page_id),
+sure as (
+  select items from sets where len(pages) * 1.0 / (select count(*) from lists join taught using (page_id) where list_has_all(held, items)) >= 0.6),
+hit as (select distinct page_id from lists, sure where list_has_all(held, items))
 select u.page_id, host, path, rule, coalesce(verdict, case when h.page_id is not null then 'block' else 'allow' end) as verdict
-from urls u left join fit using (page_id) left join (select distinct page_id from hit) h on h.page_id = u.page_id
+from urls u left join fit using (page_id) left join hit h on h.page_id = u.page_id
 """
 
 
@@ -73,6 +75,42 @@ def op3_hilbert_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return hilbert.document_shards(table(spark, sf_dir, "documents"))
 
 
+def _hilbert_steps(bits: int) -> str:
+    """The turns of the curve, plane by plane, as tables p0, p1, ... over the cells x, y, z."""
+    steps, names = [], "xyz"
+    for top in range(bits - 1, 0, -1):
+        bit, low = 1 << top, (1 << top) - 1
+        for k, c in enumerate(names):
+            flipped = f"case when {c} & {bit} <> 0 then xor(x, {low}) else xor(x, xor(x, {c}) & {low}) end as x"
+            other = f", case when {c} & {bit} <> 0 then {c} else xor({c}, xor(x, {c}) & {low}) end as {c}" if k else ""
+            steps.append(f"p{len(steps) + 1} as (select * replace ({flipped}{other}) from p{len(steps)})")
+    return ", ".join(steps)
+
+
+_TURN = "xor(xor(xor(case when w & 16 <> 0 then 15 else 0 end, case when w & 8 <> 0 then 7 else 0 end), case when w & 4 <> 0 then 3 else 0 end), case when w & 2 <> 0 then 1 else 0 end)"
+_CURVE = " + ".join(f"((({c} >> {top}) & 1) << {3 * top + 2 - k})" for top in range(5) for k, c in enumerate(("gx", "gy", "gz")))
+OP3_SQL = f"""
+with recursive bit(n, c, k) as (
+  select n, n, 0 from range(256) t(n) union all select n, case when c & 1 = 1 then xor(c >> 1, 3988292384) else c >> 1 end, k + 1 from bit where k < 8),
+crc as (select list(c order by n) as t from bit where k = 8),
+bytes as (select doc_id, lang, source, coalesce(octet_length(encode(text)), 0) + 1 as size, list_transform(regexp_extract_all(hex(encode(coalesce(text, ''))), '..'), lambda x: cast('0x' || x as bigint)) as b from documents),
+summed as (select doc_id, lang, source, size, xor(list_reduce(b, lambda c, x: xor(c >> 8, t[(xor(c, x) & 255) + 1]), cast(4294967295 as bigint)), 4294967295) as text_crc32 from bytes, crc),
+p0 as (
+  select *, cast('0x' || substr(md5(coalesce(lang, '')), 1, 8) as bigint) >> 27 as x, cast('0x' || substr(md5(coalesce(source, '')), 1, 8) as bigint) >> 27 as y,
+    cast(least(length(bin(size * size)) - 1, 31) as bigint) as z, x as lang_cell, y as source_cell, z as size_cell from summed),
+{_hilbert_steps(5)},
+gray as (select *, x as g0, xor(y, x) as g1, xor(z, xor(y, x)) as w from p12),
+turned as (select *, xor(g0, {_TURN}) as gx, xor(g1, {_TURN}) as gy, xor(w, {_TURN}) as gz from gray),
+curved as (select *, {_CURVE} as curve from turned),
+placed as (select *, row_number() over (order by curve, text_crc32, doc_id) - 1 as place, count(*) over () as total from curved),
+cut as (select *, total // 16 as short, total % 16 as longer from placed),
+dealt as (select *, cast(case when place < longer * (short + 1) then place // (short + 1) else longer + (place - longer * (short + 1)) // greatest(short, 1) end as integer) as shard from cut)
+select doc_id, cast(size as bigint) as size, cast(text_crc32 as bigint) as text_crc32, 'rows' as law, shard,
+  cast(place - least(shard, longer) * (short + 1) - greatest(shard - longer, 0) * short as bigint) as slot, cast(null as integer) as grown_shard, cast(curve as bigint) as curve, lang_cell, source_cell, size_cell
+from dealt
+"""
+
+
 def op4_toxicity_lexicon(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     scored = toxicity.score(docs, toxicity.learn_from_tables(docs, table(spark, sf_dir, "labels")))
@@ -104,7 +142,7 @@ from written group by conv_id
 
 def op6_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    return ordinal.grade(docs, ordinal.learn(docs, table(spark, sf_dir, "labels")))
+    return ordinal.grade(docs, ordinal.learn(docs, table(spark, sf_dir, "labels"))).withColumn("held_out", ordinal.held_out(F.col("doc_id")))
 
 
 def op7_fuzzy_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -155,9 +193,14 @@ covered as (select win.doc_id, count(distinct k) as n from (select win.doc_id, u
 lines as (select doc_id, unnest(string_split(text, chr(10))) as line from t),
 dup as (select doc_id, sum(n - 1) as n from (select doc_id, line, count(*) as n from lines where regexp_matches(line, '[^\\x20\\x09-\\x0D]') group by 1, 2) group by 1),
 words as (select doc_id, line, regexp_extract_all(line, '[^\\x20\\x09-\\x0D]+') as lw from lines),
+contexts as (
+  select x.line as line, count(distinct x.before) as n from (
+    select unnest(list_transform(range(1, len(l) + 1), lambda k: {'line': l[k], 'before': case when k = 1 then '' else l[k - 1] end})) as x
+    from (select string_split(text, chr(10)) as l from documents where text is not null)) group by 1),
+common as (select line from contexts where n >= 20 and 1000 * n >= 2 * (select count(*) from documents)),
 ruled as (
   select doc_id, length(line) as n,
-    len(regexp_extract_all(line, '[\\x20\\x09-\\x0D][|›»•·>][\\x20\\x09-\\x0D]')) >= 3
+    line in (select line from common) or len(regexp_extract_all(line, '[\\x20\\x09-\\x0D][|›»•·>][\\x20\\x09-\\x0D]')) >= 3
     or (len(lw) >= 3 and 100 * len(list_filter(lw, lambda x: regexp_matches(x, '[#*$%&|<>]'))) >= 30 * len(lw))
     or (len(lw) >= 3 and not regexp_matches(line, '[a-zß-öø-ÿ]') and regexp_matches(line, '[A-Z]') and 2 * len(list_filter(lw, lambda x: x like '%!')) >= len(lw))
     or (len(lw) >= 40 and not regexp_matches(lw[-1], '[.!?…:;"''”’»)\\]。！？]$'))
@@ -190,6 +233,7 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op1_minhash_near_dedup": OP1_SQL,
         "op2_association_url_filter": OP2_SQL,
+        "op3_hilbert_sharding": OP3_SQL,
         "op5_chat_format": OP5_SQL,
         "op8_line_first_rules": OP8_SQL,
         "op9_spaced_seed_decontamination": OP9_SQL,

@@ -35,14 +35,12 @@ HOST_RULES = (
 @dataclass(frozen=True)
 class MiningPlan:
     """least_support, least_rows: share and number of labelled URLs that hold a rule's tokens and the bad label. least_confidence:
-    share of bad ones among the URLs with the rule's tokens. longest: tokens of a rule. broadcast_rules: the most rules
-    that are sent to every task.
+    share of bad ones among the URLs with the rule's tokens. broadcast_rules: the most rules that are sent to every task.
     """
 
     least_support: float = 0.002
     least_rows: int = 10
     least_confidence: float = 0.6
-    longest: int = 2
     broadcast_rules: int = 100_000
 
 
@@ -84,12 +82,14 @@ def mine(labelled: DataFrame, scratch: Scratch, plan: MiningPlan = MiningPlan())
         return empty
     support = max(plan.least_support, min(1.0, plan.least_rows / rows))
     model = FPGrowth(itemsCol="items", minSupport=support, minConfidence=plan.least_confidence).fit(baskets)
-    rules = model.associationRules.where((F.size("consequent") == 1) & (F.col("consequent")[0] == BAD) & (F.size("antecedent") <= plan.longest))
+    rules = model.associationRules.where((F.size("consequent") == 1) & (F.col("consequent")[0] == BAD))
     frequent = model.freqItemsets.select(F.array_sort("items").alias("both"), F.col("freq").alias("rows"))
     named = rules.select(F.array_sort("antecedent").alias("items"), F.array_sort(F.array_append("antecedent", F.lit(BAD))).alias("both"), "confidence")
     saved = scratch.save(named.join(frequent, "both").select("items", "confidence", "rows"))
-    single = saved.where(F.size("items") == 1).select(F.col("items")[0].alias("token"))
-    needless = saved.where(F.size("items") > 1).select("items", F.explode("items").alias("token")).join(single, "token", "left_semi").select("items").distinct()
+    # A rule is needless if a shorter one's tokens are all among its own; they meet by the shorter one's first token.
+    shorter = saved.select(F.col("items").alias("less"), F.col("items")[0].alias("token"))
+    longer = saved.where(F.size("items") > 1).select("items", F.explode("items").alias("token"))
+    needless = longer.join(shorter, "token").where((F.size("less") < F.size("items")) & (F.size(F.array_except("less", "items")) == 0)).select("items").distinct()
     return saved.join(needless, "items", "left_anti")
 
 

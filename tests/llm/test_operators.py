@@ -169,7 +169,7 @@ def test_nearly_all_lines_of_the_least_similarity_go(spark):
 
 @pytest.mark.parametrize("lines", [10, 5_000_000, 10**10])
 def test_masks_catch_all_near_hashes(lines):
-    masks = fuzzy_lines.block_masks(lines, fuzzy_lines.LinePlan())
+    masks = fuzzy_lines.block_masks(lines, fuzzy_lines.LinePlan(close=3))
     draw = random.Random(3)
     for _ in range(200):
         flips = sum({1 << draw.randrange(64) for _ in range(3)})
