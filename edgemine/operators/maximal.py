@@ -7,6 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import udtf
 
 from ..functions.canonical import bridges, canonical, connected_deletions, deletion_codes
@@ -47,14 +48,14 @@ def recover_subpatterns(patterns: DataFrame, scratch, least_edges: int = 1) -> D
     return now
 
 
-def n_deletions(vlabels: str = "vlabels", edges: str = "edges"):
+@F.pandas_udf(T.IntegerType())
+def count_deletions(vlabels: pd.Series, edges: pd.Series) -> pd.Series:
     """Number of connected one-edge deletions, counted by edge and not by structure: 2 for a path, m for a cycle."""
+    return pd.Series([len(connected_deletions(list(a), [(x["s"], x["d"], x["t"]) for x in b])) for a, b in zip(vlabels, edges, strict=True)])
 
-    @F.pandas_udf("int")
-    def count(v: pd.Series, e: pd.Series) -> pd.Series:
-        return pd.Series([len(connected_deletions(list(a), [(x["s"], x["d"], x["t"]) for x in b])) for a, b in zip(v, e, strict=True)])
 
-    return count(vlabels, edges)
+def n_deletions(vlabels: str = "vlabels", edges: str = "edges"):
+    return count_deletions(vlabels, edges)
 
 
 def n_bridges(vlabels: str = "vlabels", edges: str = "edges"):

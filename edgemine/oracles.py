@@ -91,6 +91,13 @@ FAMILIES: dict[str, tuple[str, str, str, str]] = {
 }
 
 
+_SHARED = f"select word from (select unnest(list_distinct({_WORDS})) as word from documents) group by word order by count(*) desc, word limit 24"
+FAMILIES["doc_shared"] = (
+    f"with vocabulary as ({_SHARED}) select doc_id, place, word from ({_PLACED_WHOLE.format(key='doc_id', more='', table='documents')}) join vocabulary using (word)",
+    "select distinct doc_id, word as v, word as vlabel from means",
+    _STEPS.format(key="doc_id").replace("between 1 and 3", "between 1 and 1"),
+    "doc_id",
+)
 for _name, _key, _old in (("doc", "doc_id", _PLACED.format(key="doc_id", more="lang,", table="documents")), ("bench", "item_id", _PLACED.format(key="item_id", more="", table="benchmark"))):
     _placed = _PLACED_WHOLE.format(key=_key, more="lang," if _name == "doc" else "", table="documents" if _name == "doc" else "benchmark")
     FAMILIES[f"{_name}_whole"] = (FAMILIES[_name][0].replace(_old, _placed), *FAMILIES[_name][1:])
@@ -140,8 +147,8 @@ together as (select x.vlabel as a, y.vlabel as b, count(*) as support from held
 select a, b, l, support, type_support from t join together using (a, b)"""
 
 
-def mined(name: str, gamma: int, beta: int, alpha: int | None, max_edges: int = 62) -> str:
-    """Common tables up to found (m, vm) and told (pattern, n_vertices, n_edges, support, min_type_support, exact_support, m), for families whose vertices are their labels."""
+def mined(name: str, gamma: int, beta: int, alpha: int | None, max_edges: int = 62, graphs: str = "true") -> str:
+    """Over the graphs for which a condition on graph_id holds, common tables up to found (m, vm) and told (pattern, n_vertices, n_edges, support, min_type_support, exact_support, m), for families whose vertices are their labels."""
     key = FAMILIES[name][3]
     need = 0 if alpha is None else gamma - alpha
     supported = "list_filter(gl, lambda g: bit_count({m} & ~g.e) <= %d and ({v} & ~g.v) = 0)" % beta
@@ -158,7 +165,8 @@ ones as (
   from typ join lab x on x.vlabel = typ.a join lab y on y.vlabel = typ.b),
 gv as (select {key}, bit_or(cast(1 as bigint) << cast(c as bigint)) as v from raw_v join lab using (vlabel) group by all),
 ge as (select {key}, bit_or(cast(1 as bigint) << cast(t as bigint)) as e from short join typ on typ.a = cast(short.a as varchar) and typ.b = cast(short.b as varchar) and typ.elabel = short.elabel group by all),
-hosts as (select list({{'e': coalesce(e, 0), 'v': v}}) as gl, (select list(cast(t as bigint) order by t) from typ) as places, (select list(name order by t) from ones) as names from gv left join ge using ({key})),
+hosts as (select list({{'e': coalesce(e, 0), 'v': v}}) as gl, (select list(cast(t as bigint) order by t) from typ) as places, (select list(name order by t) from ones) as names from gv left join ge using ({key})
+  join (select {key}, row_number() over (order by {key}) - 1 as graph_id from (select distinct {key} from raw_v)) using ({key}) where {graphs}),
 found(m, vm) as (
   select one.bit, one.ends from ones one, hosts where {holds.format(**one)}
   union
@@ -176,3 +184,46 @@ top as (
 
 def mine_sql(name: str, gamma: int, beta: int, alpha: int | None, max_edges: int = 62, source: str = "told", where: str = "true") -> str:
     return f"with recursive {mined(name, gamma, beta, alpha, max_edges)} select pattern, n_vertices, n_edges, support, min_type_support from {source} where {where}"
+
+
+def rows_sql(settings: list[tuple[str, int, int, int | None]], select: str) -> str:
+    """For settings (family, gamma, beta, alpha) the same select, over told and top, of each."""
+    one = lambda name, g, b, a: f"select '{name}' as family, '({g},{b},{a})' as setting, x.* from (with recursive {mined(name, g, b, a)} {select}) x"
+    return " union all ".join(one(*setting) for setting in settings)
+
+
+SIZES = """select count(*) as patterns, (select count(*) from top) as maximal, max(n_edges) as most_edges, max(n_vertices) as most_vertices from told"""
+
+
+def _scored(gamma: int, beta: int, alpha: int) -> str:
+    """Common tables up to scored (graph_id, member, training, score)."""
+    run = mined("market", gamma, beta, alpha, graphs="graph_id % 4 <> 3")
+    rest = coded("market")[len(parts("market")) :]
+    return f"""{run}{rest},
+moved as (select e.graph_id, e.src, e.dst, e.elabel, n, 1 + e.graph_id % greatest(n - 1, 1) as far from e join (select graph_id, count(*) as n from v group by 1) using (graph_id)),
+lines as (
+  select graph_id, src, dst, elabel from e union all
+  select graph_id + 1000000000, least((src + far) % n, (dst + far) % n), greatest((src + far) % n, (dst + far) % n), (elabel + (src + dst + graph_id) % 2) % (select count(*) from ecodes) from moved),
+corners as (select graph_id, vid, vlabel from v union all select graph_id + 1000000000, vid, vlabel from v),
+shown as (
+  select l.graph_id, typ.t from lines l join corners x on x.graph_id = l.graph_id and x.vid = src join corners y on y.graph_id = l.graph_id and y.vid = dst
+    join vcodes a on a.code = x.vlabel join vcodes b on b.code = y.vlabel join ecodes k on k.code = elabel
+    join typ on typ.a = least(a.label, b.label) and typ.b = greatest(a.label, b.label) and typ.elabel = k.label),
+masks as (
+  select graph_id, coalesce(e, 0) as e, v from (
+    select graph_id, bit_or(cast(1 as bigint) << cast(c as bigint)) as v from corners join vcodes on code = corners.vlabel join lab on lab.vlabel = label group by 1)
+  left join (select graph_id, bit_or(cast(1 as bigint) << cast(t as bigint)) as e from shown group by 1) using (graph_id)),
+model as (select top.m, found.vm from top join found on found.m = top.m),
+scored as (
+  select graph_id, graph_id < 1000000000 as member, graph_id < 1000000000 and graph_id % 4 <> 3 as training,
+    (select count(*) filter (bit_count(model.m & ~masks.e) <= {beta} and (model.vm & ~masks.v) = 0) from model) * 1.0 / greatest((select count(*) from model), 1) as score from masks)"""
+
+
+def scores_sql(gamma: int, beta: int, alpha: int) -> str:
+    """(graph_id, member, training, score) of the market graphs and as many arbitrary ones, by the maximal patterns of three quarters of the former."""
+    return f"with recursive {_scored(gamma, beta, alpha)} select graph_id, member, training, round(cast(score as double), 6) as score from scored"
+
+
+def accuracy_sql(method: str, gamma: int, beta: int, alpha: int) -> str:
+    return f"""select * from (with recursive {_scored(gamma, beta, alpha)}, cut as (select quantile_cont(cast(score as double), 0.05) as threshold from scored where training)
+select '{method}' as method, round(avg(case when (score >= threshold) = member then 1.0 else 0.0 end), 6) as accuracy, count(*) as n, (select count(*) from model) as patterns from scored, cut where not training and graph_id % 4 = 3)"""

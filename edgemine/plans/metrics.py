@@ -8,6 +8,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.maximal import maximal
+
 
 def timed(run: Callable[[], DataFrame]) -> tuple[DataFrame, float, int]:
     """A run's patterns, its seconds with all rows computed, and their number."""
@@ -23,6 +25,14 @@ def coverage(found: DataFrame, truth: DataFrame) -> float:
     return row["hits"] / row["n"] if row["n"] else 1.0
 
 
+def covered(found: DataFrame, truth: DataFrame) -> tuple[float, int, int, int]:
+    """Share of the maximal true patterns that were found, their number, the number of patterns found, and of those that are no true ones."""
+    top = maximal(truth).select("code", F.lit(1).alias("is_top"))
+    hits = found.select("code", F.lit(1).alias("hit")).join(truth.select("code", F.lit(1).alias("is_true")), "code", "full").join(top, "code", "left")
+    row = hits.agg(F.count(F.when(F.expr("is_top = 1 and hit = 1"), 1)).alias("reached"), F.count("is_top").alias("top"), F.count("hit").alias("found"), F.count(F.when(F.expr("hit = 1 and is_true is null"), 1)).alias("extra")).first()
+    return (row["reached"] / row["top"] if row["top"] else 1.0), row["top"], row["found"], row["extra"]
+
+
 def saving(fast: float, slow: float) -> float:
     return 1 - fast / slow if slow else 0.0
 

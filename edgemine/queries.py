@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,8 +12,8 @@ from . import oracles
 from .functions import analysis, features, fingerprint
 from .functions.scratch import Scratch
 from .model import GraphDB, MiningParams, encode_labels, pack
-from .operators import classify, growth, matching, maximal, support
-from .plans import metrics
+from .operators import classify, growth, matching, maximal, reports, support
+from .plans import experiments, metrics
 from .plans.engine import Mined, Options, mine, named, packed_features
 from .sources import families, generator
 from .streaming import sessions
@@ -224,17 +225,20 @@ def _maximal(key: str, family: str, params: MiningParams) -> None:
 _mining("mine_exact_market", "market", MiningParams(30, 0, 0), Options(method="exact"))
 _mining("mine_exact_page", "page", MiningParams(50, 0, 0), Options(method="exact"))
 _mining("mine_exhaustive_market_b1", "market", MiningParams(30, 1, 2))
-_mining("mine_exhaustive_market_b2", "market", MiningParams(30, 2, 2, max_edges=4))
+_mining("mine_exhaustive_market_b2", "market", MiningParams(30, 2, 2))
 _mining("mine_exhaustive_market_a4", "market", MiningParams(30, 1, 4))
-_mining("mine_exhaustive_market_low_gamma", "market", MiningParams(15, 1, 2, max_edges=3))
+_mining("mine_exhaustive_market_low_gamma", "market", MiningParams(15, 1, 2))
 _mining("mine_exhaustive_market_region", "market_region", MiningParams(30, 1, 2))
-_mining("mine_exhaustive_page", "page", MiningParams(50, 1, 2, max_edges=4))
+_mining("mine_exhaustive_page", "page", MiningParams(50, 1, 2))
+_mining("mine_exhaustive_session_half", "session_half", MiningParams(60, 1, 2))
 _mining("mine_exhaustive_dialogue", "dialogue", MiningParams(5, 1, 2))
-_mining("mine_exhaustive_batches", "market", MiningParams(30, 1, 2, max_edges=3), Options(order="batches", batch_patterns=60))
-_mining("mine_without_type_condition", "market", MiningParams(60, 1, None, max_edges=2))
-_mining("mine_eager_binding", "market", MiningParams(30, 1, 2, max_edges=3), Options(binding="eager"))
-_mining("mine_without_closure_prune", "market", MiningParams(30, 1, 2, max_edges=3), Options(closure_prune=False))
+_mining("mine_levels_market", "market", MiningParams(30, 1, 2), Options(engine="levels"))
+_mining("mine_exhaustive_batches", "market", MiningParams(50, 1, 2), Options(order="batches", batch_patterns=60))
+_mining("mine_without_type_condition", "market", MiningParams(60, 1, None))
+_mining("mine_eager_binding", "market", MiningParams(50, 1, 2), Options(binding="eager"))
+_mining("mine_without_closure_prune", "market", MiningParams(50, 1, 2), Options(engine="levels", closure_prune=False))
 _maximal("maximal_market_b1", "market", MiningParams(30, 1, 2))
+_maximal("maximal_market_b2", "market", MiningParams(30, 2, 2))
 _maximal("maximal_exact_market", "market", MiningParams(30, 0, 0))
 _maximal("maximal_page", "page", MiningParams(50, 0, 0))
 
@@ -277,27 +281,61 @@ def top_patterns_market(spark: SparkSession, sf_dir: str) -> DataFrame:
     return told.where("n_edges >= 2").orderBy(F.desc("support"), F.desc("min_type_support"), F.desc("n_edges"), "pattern").limit(20)
 
 
-def _fingerprints(key: str, params: MiningParams, options: Options, **sql: str) -> None:
-    QUERIES[key] = lambda spark, sf_dir: _told(_mined(spark, sf_dir, "market", params, options))
+FINGERPRINT = Options(method="fingerprint", small_edges=3)
+#: Few vectors, so that patterns are lost: for the effect of runs, of phi and of recovery.
+SMALL_SPACE = (7, 7, 5, 5, 3, 3)
 
 
-_WIDE = (1_000_003, 1_000_003, 1009, 1009, 13, 13)
-_fingerprints("mine_fingerprint_market", MiningParams(30, 1, 2), Options(method="fingerprint", small_edges=3, moduli=_WIDE))
-_fingerprints("mine_fingerprint_paper_moduli", MiningParams(30, 1, 2), Options(method="fingerprint", small_edges=3))
-_fingerprints("mine_fingerprint_runs3", MiningParams(30, 1, 2), Options(method="fingerprint", small_edges=3, moduli=(7, 7, 5, 5, 3, 3), runs=3))
-_fingerprints("mine_fingerprint_phi", MiningParams(30, 1, 2), Options(method="fingerprint", small_edges=3, moduli=(7, 7, 5, 5, 3, 3), phi="bridge"))
-_fingerprints("mine_fingerprint_exact_graphs", MiningParams(15, 0, 0), Options(method="fingerprint", small_edges=3))
+def _fingerprints(key: str, params: MiningParams, options: Options, family: str = "market", whole: bool = False) -> None:
+    """A run by hash vectors; where it loses nothing (`whole`), its SQL is that of all patterns."""
+    QUERIES[key] = lambda spark, sf_dir: _told(_mined(spark, sf_dir, family, params, options))
+    if whole:
+        SQL[key] = oracles.mine_sql(family, params.gamma, params.beta, params.alpha)
+
+
+_fingerprints("mine_fingerprint_market", MiningParams(30, 1, 2), replace(FINGERPRINT, moduli=(1009, 1009, 499, 499, 251, 251)), whole=True)
+_fingerprints("mine_fingerprint_paper_moduli", MiningParams(30, 1, 2), FINGERPRINT, whole=True)
+_fingerprints("mine_fingerprint_page", MiningParams(50, 0, 0), FINGERPRINT, family="page", whole=True)
+_fingerprints("mine_fingerprint_space", MiningParams(30, 1, 2), replace(FINGERPRINT, space=1e9), whole=True)
+_fingerprints("mine_fingerprint_levels", MiningParams(50, 1, 2), replace(FINGERPRINT, engine="levels", small_edges=2), whole=True)
+_fingerprints("mine_fingerprint_all_seeds", MiningParams(30, 1, 2), replace(FINGERPRINT, seeds="all"), whole=True)
+_fingerprints("mine_fingerprint_exact_graphs", MiningParams(15, 0, 0), FINGERPRINT, whole=True)
+_fingerprints("mine_fingerprint_small_space", MiningParams(30, 1, 2), replace(FINGERPRINT, moduli=SMALL_SPACE))
+_fingerprints("mine_fingerprint_no_reset", MiningParams(30, 1, 2), replace(FINGERPRINT, moduli=SMALL_SPACE, reset="never"))
+_fingerprints("mine_fingerprint_runs3", MiningParams(30, 1, 2), replace(FINGERPRINT, moduli=SMALL_SPACE, runs=3))
+_fingerprints("mine_fingerprint_phi", MiningParams(30, 1, 2), replace(FINGERPRINT, moduli=SMALL_SPACE, phi="bridge"))
+
+
+_REACHED = [(30, 1, 2), (30, 1, 4), (15, 1, 2), (30, 2, 2), (30, 2, 4)]
+
+
+@query("fingerprint_reaches_maximal", "select setting, maximal, true as reaches_99, true as within from (" + oracles.rows_sql([("market", *x) for x in _REACHED], oracles.SIZES) + ")")
+def fingerprint_reaches_maximal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For the settings of the tables of results: maximal patterns, whether a single run with the published moduli finds 99 of a hundred, and nothing that is not frequent."""
+    db = families.build(spark, sf_dir, "market")
+    rows = []
+    for setting in _REACHED:
+        truth, found = mine(db, MiningParams(*setting)).patterns, mine(db, MiningParams(*setting), FINGERPRINT).patterns
+        share, top, _, extra = metrics.covered(found, truth)
+        rows.append(("({},{},{})".format(*setting), top, share >= 0.99, extra == 0))
+    return spark.createDataFrame(rows, "setting string, maximal long, reaches_99 boolean, within boolean")
 
 
-@query("fingerprint_within_exhaustive", "select true as within, true as maximal_covered_97")
-def fingerprint_within_exhaustive(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Whether the fingerprint method finds nothing but frequent patterns, and 97 of a hundred maximal ones in a single run with the published moduli."""
+@query("recovery_small_space")
+def recovery_small_space(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Patterns that a run in few vectors finds, those that it lost but that are sub-patterns of found ones, and all."""
     db = families.build(spark, sf_dir, "market")
     truth = mine(db, MiningParams(30, 1, 2)).patterns
-    found = mine(db, MiningParams(30, 1, 2), Options(method="fingerprint", small_edges=3)).patterns
-    extra = found.join(truth.select("code"), "code", "left_anti").agg((F.count("*") == 0).alias("within"))
-    top = maximal.maximal(truth).select("code").join(found.select("code", F.lit(1).alias("hit")).distinct(), "code", "left")
-    return extra.join(top.agg((F.count("hit") >= 0.97 * F.count("*")).alias("maximal_covered_97")), F.lit(True))
+    found = mine(db, MiningParams(30, 1, 2), replace(FINGERPRINT, moduli=SMALL_SPACE)).patterns
+    n, again = found.count(), maximal.recover_subpatterns(found, Scratch(spark)).count()
+    return spark.createDataFrame([(n, again - n, truth.count())], "found long, recovered long, patterns long")
+
+
+@query("representation_market", f"select pattern, n_edges, min_type_support >= 58 as holds from ({oracles.mine_sql('market', 60, 1, None)})")
+def representation_market(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Without the condition on types, which patterns a smaller one could stand for, with an alpha of 2."""
+    params = MiningParams(60, 1, None)
+    return reports.represented(named(_mined(spark, sf_dir, "market", params)), params, 2).select("pattern", "n_edges", "holds")
 
 
 # --- features ---
@@ -393,36 +431,138 @@ def deletions_paths_cycles(spark: SparkSession, sf_dir: str) -> DataFrame:
 # --- prediction ---
 
 
-def doc_scores(spark: SparkSession, sf_dir: str, params: MiningParams, family: str = "fr") -> DataFrame:
-    """(graph_id, doc_id, member, training, score): documents scored by the maximal patterns of three quarters of a language's documents."""
-    db = families.build(spark, sf_dir, "doc_whole")
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", (F.col("lang") == family).alias("member"))
-    known = db.keys.join(docs, "doc_id").withColumn("training", F.col("member") & (F.col("doc_id") % 4 != 3))
-    found = mine(classify.restrict(db, known.where("training")), params)
-    rows = maximal.maximal(found.patterns).select("vlabels", "edges").orderBy("pid").collect()  # a model
-    scores = classify.score(db, classify.to_patterns(rows, found.types), params.beta)
-    return known.join(scores, "graph_id").select("graph_id", "doc_id", "member", "training", "score")
+def market_scores(spark: SparkSession, sf_dir: str, params: MiningParams) -> tuple[DataFrame, int]:
+    """(graph_id, member, training, score) of the market graphs, three in four for training, and as many arbitrary ones; the number of patterns."""
+    db = families.build(spark, sf_dir, "market")
+    return classify.against_arbitrary(db, params, F.col("graph_id") % 4 != 3)
 
 
-def _doc_accuracy(scored: DataFrame, method: str) -> DataFrame:
-    """Accuracy on the family's other documents and as many of the rest, the first by id."""
-    threshold = classify.fit_threshold(scored.where("training"))
-    test = scored.where("not training and doc_id % 4 = 3")
-    family = test.where("member")
-    n = family.count()
-    others = test.where("not member").orderBy("doc_id").limit(n)
-    return metrics.accuracy(classify.predict(family.unionByName(others), threshold)).select(F.lit(method).alias("method"), "accuracy", "n", F.lit(threshold).alias("threshold"))
+@query("classify_market_scores", oracles.scores_sql(25, 1, 2))
+def classify_market_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scored, _ = market_scores(spark, sf_dir, MiningParams(25, 1, 2))
+    return scored.withColumn("score", F.round("score", 6))
 
 
-@query("classify_doc_scores")
-def classify_doc_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return doc_scores(spark, sf_dir, MiningParams(20, 1, 2, max_edges=2)).select("doc_id", "member", "training", F.round("score", 6).alias("score"))
+@query("classify_market_accuracy", oracles.accuracy_sql("approximate", 25, 1, 2) + " union all " + oracles.accuracy_sql("exact", 25, 0, 0))
+def classify_market_accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Accuracy on the other graphs and as many arbitrary ones, by approximate and by exact patterns."""
+    parts = []
+    for method, params in (("approximate", MiningParams(25, 1, 2)), ("exact", MiningParams(25, 0, 0))):
+        scored, n = market_scores(spark, sf_dir, params)
+        told = classify.accuracy_of(scored, F.col("graph_id") % 4 == 3)
+        parts.append(told.select(F.lit(method).alias("method"), F.round("accuracy", 6).alias("accuracy"), "n", F.lit(n).cast("long").alias("patterns")))
+    return parts[0].unionByName(parts[1])
+
+
+@query("classify_synthetic_accuracy")
+def classify_synthetic_accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same for a generated family of distorted graphs, 300 for training and 94 for the test, against 100 graphs of other fragments."""
+    return experiments.prediction(spark)
 
 
 @query("classify_doc_accuracy")
 def classify_doc_accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    near = _doc_accuracy(doc_scores(spark, sf_dir, MiningParams(20, 1, 2, max_edges=2)), "approximate")
-    return near.unionByName(_doc_accuracy(doc_scores(spark, sf_dir, MiningParams(20, 0, 0, max_edges=2)), "exact"))
+    """The same for the documents of a language, as graphs of the commonest words of all documents, against those of other languages."""
+    return experiments.document_prediction(spark, sf_dir)
+
+
+# --- experiments: what does not depend on a clock ---
+
+
+def _experiment(name: str, settings: list[tuple[str, int, int, int | None]]) -> None:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return experiments.counts(spark, sf_dir, settings)
+
+    QUERIES[name], SQL[name] = run, oracles.rows_sql(settings, oracles.SIZES)
+
+
+_experiment("experiment_tables", [("market", g, b, a) for g in (15, 30) for b, a in ((1, 2), (1, 4), (2, 2), (2, 4))])
+_experiment("experiment_exact_approximate", [("market", 30, 0, 0), ("market", 30, 1, 2), ("page", 50, 0, 0), ("page", 50, 1, 2), ("session_half", 60, 0, 0), ("session_half", 60, 1, 2)])
+_experiment("experiment_support", [("market", g, 2, 4) for g in (15, 30, 45, 60)])
+_experiment("experiment_tolerance", [("market", 30, 2, a) for a in (1, 2, 3, 4)])
+_experiment("experiment_variability", [("market", 30, b, 2) for b in (1, 2, 3, 4)])
+for _name in experiments.WORKLOADS:
+    QUERIES[f"experiment_{_name}"] = lambda spark, sf_dir, name=_name: experiments.WORKLOADS[name](spark, sf_dir).drop("seconds")
+
+
+# --- reports ---
+
+_E = oracles.coded("market")
+
+
+@query("type_pivot_market", f"with {_E}, {_TYPED} select a, b, count(*) filter (l = 0) as e0, count(*) filter (l = 1) as e1 from typed group by a, b")
+def type_pivot_market(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reports.type_pivot(families.build(spark, sf_dir, "market"), [0, 1])
+
+
+@query("type_cube_market", f"with {_E}, {_TYPED} select a, l, count(*) as edges, count(distinct graph_id) as graphs from typed group by cube (a, l)")
+def type_cube_market(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reports.type_cube(families.build(spark, sf_dir, "market"))
+
+
+@query("type_sketches_order", f"with {_ORDER}, {_TYPED} select a, b, l, count(distinct graph_id) as graphs, true as near from typed group by a, b, l")
+def type_sketches_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether the sketch of each type's graphs is within five standard errors."""
+    told = reports.type_sketches(families.build(spark, sf_dir, "order"))
+    return told.select("a", "b", "l", "graphs", (F.abs(F.col("about") - F.col("graphs")) <= 0.1 * F.col("graphs") + 1).alias("near"))
+
+
+@query("sample_graphs_order", f"with {_ORDER} select graph_id, count(*) as n from v where (cast(graph_id as hugeint) * 2654435761) % 4294967296 < 429496729 group by 1")
+def sample_graphs_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reports.sample_graphs(families.build(spark, sf_dir, "order"), 0.1).vertices.groupBy("graph_id").agg(F.count("*").alias("n"))
+
+
+@query("graph_entropy_order", f"with {_ORDER} select graph_id, round(entropy(vlabel), 6) as entropy from v group by graph_id")
+def graph_entropy_order(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reports.graph_entropy(families.build(spark, sf_dir, "order")).withColumn("entropy", F.round(F.abs("entropy"), 6))
+
+
+@query("patterns_by_size_market", f"with p as ({_NEAR_SQL}), c as (select n_edges, count(*) as patterns from p group by 1) select n_edges, patterns, cast(sum(patterns) over (order by n_edges) as bigint) as so_far, round(sum(patterns) over (order by n_edges) / sum(patterns) over ()::double, 9) as share from c")
+def patterns_by_size_market(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reports.by_size(_mined(spark, sf_dir, "market", MiningParams(30, 1, 2)).patterns)
+
+
+@query("support_bands_market", f"select pattern, n_edges, support, cast(ntile(4) over (partition by n_edges order by support desc, pattern) as integer) as band from ({_NEAR_SQL})")
+def support_bands_market(spark: SparkSession, sf_dir: str) -> DataFrame:
+    told = _told(_mined(spark, sf_dir, "market", MiningParams(30, 1, 2)))
+    return reports.support_bands(told, 4).select("pattern", "n_edges", "support", "band")
+
+
+@query("patterns_in_both", f"select pattern from ({_NEAR_SQL}) intersect select pattern from ({_EXACT_SQL})")
+def patterns_in_both(spark: SparkSession, sf_dir: str) -> DataFrame:
+    exact, near = _exact_and_near(spark, sf_dir)
+    return reports.in_both(near, exact)
+
+
+@query("patterns_only_approximate", f"select pattern from ({_NEAR_SQL}) except all select pattern from ({_EXACT_SQL})")
+def patterns_only_approximate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    exact, near = _exact_and_near(spark, sf_dir)
+    return reports.only_in_first(near, exact)
+
+
+@query("patterns_with_label_market", f"select pattern, support from ({_NEAR_SQL}) where pattern like '%MACHINERY%'")
+def patterns_with_label_market(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = _mined(spark, sf_dir, "market", MiningParams(30, 1, 2))
+    code = next(k for k, v in found.db.vertex_names().items() if v == "MACHINERY")
+    return named(found, metrics.with_label(found.patterns, code)).select("pattern", "support")
+
+
+@query("sql_surface_market", f"with {_E}, {_TYPED} select a, b, l, count(*) as edges from typed group by all having count(*) >= 30")
+def sql_surface_market(spark: SparkSession, sf_dir: str) -> DataFrame:
+    reports.register(spark, families.build(spark, sf_dir, "market"))
+    return spark.sql("select a, b, l, count(*) as edges from graph_types group by a, b, l having count(*) >= 30")
+
+
+@query("sql_embeddings_market", "with " + _E + f", m as ({_maps(_PATHS[1].vlabels, _PATHS[1].edges, 1)}) select graph_id, cast(absent as integer) as absent from m")
+def sql_embeddings_market(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Maps of a triangle into each graph with an edge absent at most, by the table function."""
+    db = families.build(spark, sf_dir, "market")
+    reports.register(spark, db)
+    hosts = pack(db).select("graph_id", "vlabels", F.transform("edges", lambda e: F.struct(e["src"].alias("s"), e["dst"].alias("d"), e["elabel"].alias("l"))).alias("edges"))
+    hosts.createOrReplaceTempView("packed_hosts")
+    labels, edges = _PATHS[1].vlabels, _PATHS[1].edges
+    listed = ", ".join(f"named_struct('s', {s}, 'd', {d}, 'l', {l})" for s, d, l in edges)
+    return spark.sql(f"select graph_id, absent from packed_hosts, lateral embeddings_of(vlabels, edges, array({', '.join(map(str, labels))}), array({listed}), 1)")
 
 
 # --- streams, as batches over the same plan ---

@@ -111,13 +111,13 @@ def vocabulary(spark: SparkSession, sf_dir: str, most: int = 10) -> DataFrame:
     return held.withColumn("rank", rank).where(F.col("rank") <= most).select("lang", "word")
 
 
-def _worded(texts: DataFrame, key: str, known: DataFrame, on: list[str], first: int | None = None) -> Parts:
-    """Vocabulary words of each text, or of its `first` words, and those at most three places apart."""
+def _worded(texts: DataFrame, key: str, known: DataFrame, on: list[str], first: int | None = None, apart: int = 3) -> Parts:
+    """Vocabulary words of each text, or of its `first` words, and those at most `apart` places apart."""
     told = words(F.col("text"))
     placed = texts.select(key, *[c for c in on if c != "word"], F.posexplode(told if first is None else F.slice(told, 1, first)).alias("place", "word"))
     told = placed.join(F.broadcast(known), on).select(key, "place", "word")
     later = told.select(key, F.col("place").alias("next"), F.col("word").alias("b"))
-    pairs = told.join(later, key).where("next - place between 1 and 3 and word <> b")
+    pairs = told.join(later, key).where(f"next - place between 1 and {apart} and word <> b")
     pairs = pairs.select(key, F.least("word", "b").alias("a"), F.greatest("word", "b").alias("b"), F.lit("1").alias("elabel"))
     return told.select(key, F.col("word").alias("v"), F.col("word").alias("vlabel")).distinct(), pairs, [key]
 
@@ -149,6 +149,14 @@ def bench_whole(spark: SparkSession, sf_dir: str) -> Parts:
     return _bench(spark, sf_dir, None)
 
 
+def doc_shared(spark: SparkSession, sf_dir: str, most: int = 24) -> Parts:
+    """Whole documents as graphs of the words that most documents of any language hold, joined where they follow each other: what language a document is in builds none of them."""
+    texts = table(spark, sf_dir, "documents").select("doc_id", "text")
+    held = texts.select(F.explode(F.array_distinct(words(F.col("text")))).alias("word")).groupBy("word").count()
+    known = held.orderBy(F.desc("count"), "word").limit(most).select("word")
+    return _worded(texts, "doc_id", known, ["word"], None, 1)
+
+
 def neighbour(spark: SparkSession, sf_dir: str) -> Parts:
     group = F.floor(F.col("vec_id") / 10).cast("long")
     vectors = table(spark, sf_dir, "embeddings").select(group.alias("family"), F.col("vec_id").alias("v"), F.col("label").cast("string").alias("vlabel"), F.transform("embedding", lambda x: x.cast("double")).alias("x"))
@@ -169,7 +177,7 @@ def dialogue(spark: SparkSession, sf_dir: str) -> Parts:
 
 
 FAMILIES: dict[str, Callable[[SparkSession, str], Parts]] = {
-    f.__name__: f for f in (market, market_region, market_wide, session, session_half, order, basket, page, doc, supply, neighbour, dialogue, bench, doc_whole, bench_whole)
+    f.__name__: f for f in (market, market_region, market_wide, session, session_half, order, basket, page, doc, supply, neighbour, dialogue, bench, doc_whole, bench_whole, doc_shared)
 }
 
 

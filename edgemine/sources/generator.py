@@ -126,14 +126,18 @@ def synthetic_rows(spark: SparkSession, plan: SyntheticPlan) -> DataFrame:
     return spark.range(plan.graphs).mapInPandas(make, ROW)
 
 
-def synthetic(spark: SparkSession, plan: SyntheticPlan = SyntheticPlan()) -> GraphDB:
-    scratch = Scratch(spark)
-    rows = scratch.save(synthetic_rows(spark, plan))
+def assembled(rows: DataFrame, scratch: Scratch) -> GraphDB:
+    """The database of written rows of synthetic_rows()."""
     vertices = rows.where("v is not null").select("graph_id", "v", "vlabel").withColumnRenamed("graph_id", "number")
     edges = rows.where("a is not null").select("graph_id", "a", "b", "elabel").withColumnRenamed("graph_id", "number")
     return assemble(vertices, edges, ["number"], scratch)
 
 
+def synthetic(spark: SparkSession, plan: SyntheticPlan = SyntheticPlan()) -> GraphDB:
+    scratch = Scratch(spark)
+    return assembled(scratch.save(synthetic_rows(spark, plan)), scratch)
+
+
 class SyntheticGraphs(DataSource):
     """spark.read.format("synthetic_graphs").option("name", "D500I20T40S300L30A0.05").option("parts", 8).load()"""
 
