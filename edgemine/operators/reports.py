@@ -21,7 +21,7 @@ EDGE = "array<struct<s:int,d:int,t:int>>"
 
 def type_pivot(db: GraphDB, labels: list[int]) -> DataFrame:
     """(a, b, e0, e1, ...): edges of each pair of vertex labels, a column per edge label code; the codes are given, so no pass looks for them."""
-    wide = typed_edges(db).groupBy("a", "b").pivot("l", labels).agg(F.count("*"))
+    wide = typed_edges(db).groupBy("a", "b").pivot("l", labels).agg(F.count(F.lit(1)))
     return wide.select("a", "b", *[F.coalesce(F.col(str(k)), F.lit(0)).alias(f"e{k}") for k in labels])
 
 

@@ -91,11 +91,11 @@ FAMILIES: dict[str, tuple[str, str, str, str]] = {
 }
 
 
-_SHARED = f"select word from (select unnest(list_distinct({_WORDS})) as word from documents) group by word order by count(*) desc, word limit 24"
+_SHARED = f"select word from (select unnest(list_distinct({_WORDS})) as word from documents) group by word order by count(*) desc, word limit 150"
 FAMILIES["doc_shared"] = (
     f"with vocabulary as ({_SHARED}) select doc_id, place, word from ({_PLACED_WHOLE.format(key='doc_id', more='', table='documents')}) join vocabulary using (word)",
     "select distinct doc_id, word as v, word as vlabel from means",
-    _STEPS.format(key="doc_id").replace("between 1 and 3", "between 1 and 1"),
+    _STEPS.format(key="doc_id"),
     "doc_id",
 )
 for _name, _key, _old in (("doc", "doc_id", _PLACED.format(key="doc_id", more="lang,", table="documents")), ("bench", "item_id", _PLACED.format(key="item_id", more="", table="benchmark"))):
@@ -158,7 +158,7 @@ def mined(name: str, gamma: int, beta: int, alpha: int | None, max_edges: int =
     return f"""{parts(name)},
 short as (select {key}, a, b, min(elabel) as elabel from raw_e where a <> b group by all),
 lab as (select vlabel, row_number() over (order by vlabel) - 1 as c from (select distinct vlabel from raw_v)),
-typ as (select a, b, elabel, row_number() over (order by a, b, elabel) - 1 as t from (select distinct cast(a as varchar) as a, cast(b as varchar) as b, elabel from short)),
+typ as (select a, b, elabel, row_number() over (order by a, b, elabel) - 1 as t from (select cast(a as varchar) as a, cast(b as varchar) as b, elabel from short group by all having count(*) >= {max(need, 1)})),
 ones as (
   select typ.t, cast(1 as bigint) << cast(typ.t as bigint) as bit, (cast(1 as bigint) << cast(x.c as bigint)) | (cast(1 as bigint) << cast(y.c as bigint)) as ends,
     (select bit_or(cast(1 as bigint) << cast(o.t as bigint)) from typ o where o.a = typ.a and o.b = typ.b) as pair, typ.a || '-' || typ.b || ':' || elabel as name

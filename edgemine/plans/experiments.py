@@ -36,7 +36,10 @@ def compare(db: GraphDB, workload: str, settings: Iterable[Setting]) -> list[tup
             whole = patterns if options.method != "fingerprint" else mine(db, params, replace(options, method="exhaustive", engine="auto")).patterns
             known[params] = Scratch(db.spark).save(maximal(whole).select("code"))
         size = metrics.sizes(patterns).first()
-        covered, tops = metrics.coverage(patterns, known[params]), maximal(patterns).count()
+        if options.method == "fingerprint":
+            covered, tops = metrics.coverage(patterns, known[params]), maximal(patterns).count()
+        else:
+            covered, tops = 1.0, known[params].count()
         rows.append((workload, name, options.method, seconds, n, tops, covered, size["most_edges"], size["most_vertices"], found.counters.get("codes")))
     return rows
 
@@ -67,7 +70,7 @@ def methods(spark: SparkSession, sf_dir: str) -> DataFrame:
 def sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Both growers against the size and number of graphs: sparse and dense graphs of the same markets, baskets, sessions and orders."""
     rows = []
-    for family, share, alpha in (("market", 0.2, 2), ("market_wide", 0.6, 4), ("basket", 0.2, 20), ("session_half", 0.4, 2), ("session", 0.5, 2), ("order", 0.007, 20)):
+    for family, share, alpha in (("market", 0.2, 2), ("market_wide", 0.45, 4), ("basket", 0.2, 20), ("session_half", 0.4, 2), ("session", 0.35, 2), ("order", 0.007, 20)):
         db = families.build(spark, sf_dir, family)
         graphs = db.vertices.select("graph_id").distinct().count()
         gamma = max(5, round(share * graphs))
@@ -138,7 +141,7 @@ def prediction(spark: SparkSession, name: str = "D394I6T9S6L8A0.2", training: in
     return parts[0].unionByName(parts[1])
 
 
-def document_prediction(spark: SparkSession, sf_dir: str, language: str = "fr", share: float = 0.2) -> DataFrame:
+def document_prediction(spark: SparkSession, sf_dir: str, language: str = "fr", share: float = 0.5) -> DataFrame:
     """(method, accuracy, n, patterns) for the documents of a language: three in four for training, the rest and as many of others for the test."""
     db = families.build(spark, sf_dir, "doc_shared")
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", (F.col("lang") == language).alias("member"))
@@ -147,7 +150,7 @@ def document_prediction(spark: SparkSession, sf_dir: str, language: str = "fr",
     tested = known.where("not training and doc_id % 4 = 3")
     family = tested.where("member").count()
     every = tested.where("not member").count()
-    chosen = F.col("member") | (F.pmod(F.col("doc_id") // 4 * 2654435761, F.lit(1 << 32)) < F.lit(round(min(1.0, family / max(every, 1)) * (1 << 32))))
+    chosen = F.col("member") | (F.pmod(F.floor(F.col("doc_id") / 4) * 2654435761, F.lit(1 << 32)) < F.lit(round(min(1.0, family / max(every, 1)) * (1 << 32))))
     parts = []
     for method, beta, alpha in (("approximate", 1, 2), ("exact", 0, 0)):
         params = MiningParams(max(3, round(share * trained_on)), beta, alpha)

@@ -149,12 +149,12 @@ def bench_whole(spark: SparkSession, sf_dir: str) -> Parts:
     return _bench(spark, sf_dir, None)
 
 
-def doc_shared(spark: SparkSession, sf_dir: str, most: int = 24) -> Parts:
-    """Whole documents as graphs of the words that most documents of any language hold, joined where they follow each other: what language a document is in builds none of them."""
+def doc_shared(spark: SparkSession, sf_dir: str, most: int = 150) -> Parts:
+    """Whole documents as graphs of the words that most documents of any language hold, joined where they are three places apart at most: what language a document is in builds none of them."""
     texts = table(spark, sf_dir, "documents").select("doc_id", "text")
     held = texts.select(F.explode(F.array_distinct(words(F.col("text")))).alias("word")).groupBy("word").count()
     known = held.orderBy(F.desc("count"), "word").limit(most).select("word")
-    return _worded(texts, "doc_id", known, ["word"], None, 1)
+    return _worded(texts, "doc_id", known, ["word"])
 
 
 def neighbour(spark: SparkSession, sf_dir: str) -> Parts:

@@ -60,8 +60,12 @@ def without_replays(events: DataFrame, late: str = "1 day") -> DataFrame:
 
 
 def score_sessions(graphs: DataFrame, patterns: DataFrame) -> DataFrame:
-    """Arriving session graphs joined with a static table of label sets (pattern, labels): how many they hold."""
-    held = graphs.join(F.broadcast(patterns.select("pattern", F.col("labels").alias("needed"))), F.size(F.array_except("needed", "labels")) == 0)
+    """Arriving session graphs (user_id, start, labels) and the label sets of a static table (pattern, labels) that they hold.
+
+    A set is met by its first label, an equi-join; the others are looked up in the graph's own labels.
+    """
+    needed = patterns.where(F.size("labels") > 0).select("pattern", F.col("labels").alias("needed"), F.col("labels")[0].alias("label"))
+    held = graphs.withColumn("label", F.explode("labels")).join(needed, "label").where(F.size(F.array_except("needed", "labels")) == 0)
     return held.select("user_id", "start", "pattern")
 
 
