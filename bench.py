@@ -6,6 +6,7 @@ The two growers run the same settings, so the line also holds the time that fing
 import json
 import os
 import sys
+import tempfile
 import time
 
 HERE = os.path.dirname(os.path.abspath(__file__))
@@ -27,43 +28,43 @@ CPUS = os.environ.get("BENCH_CPUS", "8")
 def main() -> None:
     spark = (
         SparkSession.builder.master(f"local[{CPUS}]").appName("bench").config("spark.sql.shuffle.partitions", CPUS).config("spark.driver.memory", "8g").config("spark.ui.enabled", "false")
-        .config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
+        .config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").config("spark.sql.warehouse.dir", tempfile.mkdtemp(prefix="warehouse-")).getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
     took: dict[str, float] = {}
     notes: dict[str, float] = {}
 
+    def counted(found):
+        found.patterns.count()
+        return found
+
     def timed(name, run):
         began = time.monotonic()
         made = run()
         took[name] = round(time.monotonic() - began, 2)
         return made
 
-    market = build(spark, SF_DIR, "market")
     spark.range(1000).selectExpr("sum(id)").collect()
-    for beta, alpha, most in ((1, 2, 6), (2, 2, 4)):
-        params = MiningParams(30, beta, alpha, max_edges=most)
-        found = {}
+    market = timed("build_market", lambda: build(spark, SF_DIR, "market"))
+    mine(market, MiningParams(60, 0, 0)).patterns.count()  # workers start
+    for gamma, beta, alpha in ((30, 1, 2), (30, 1, 4), (30, 2, 2), (30, 2, 4), (15, 2, 4)):
+        params, name, found = MiningParams(gamma, beta, alpha), f"g{gamma}_b{beta}_a{alpha}", {}
         for method in ("exhaustive", "fingerprint"):
-            options = Options(method=method, small_edges=3, closure_prune=False)
-
-            def run(params=params, options=options):
-                patterns = mine(market, params, options).patterns
-                patterns.count()
-                return patterns
-
-            found[method] = timed(f"{method}_market_b{beta}_a{alpha}", run)
-        truth = maximal(found["exhaustive"])
-        notes[f"maximal_b{beta}_a{alpha}"] = truth.count()
-        notes[f"coverage_b{beta}_a{alpha}"] = round(coverage(found["fingerprint"], truth), 4)
-        notes[f"saving_b{beta}_a{alpha}"] = round(saving(took[f"fingerprint_market_b{beta}_a{alpha}"], took[f"exhaustive_market_b{beta}_a{alpha}"]), 4)
-    timed("closure_pruned_market_b1_a2", lambda: mine(market, MiningParams(30, 1, 2, max_edges=6)).patterns.count())
-    timed("exact_market", lambda: mine(market, MiningParams(30, 0, 0, max_edges=6), Options(method="exact")).patterns.count())
-    timed("build_order", lambda: build(spark, SF_DIR, "order").edges.count())
-    order = build(spark, SF_DIR, "order")
-    timed("exhaustive_order_2e", lambda: mine(order, MiningParams(1000, 1, 200, max_edges=2)).patterns.count())
-    session = build(spark, SF_DIR, "session")
-    timed("exhaustive_session_2e", lambda: mine(session, MiningParams(300, 1, 2, max_edges=2)).patterns.count())
+            options = Options(method=method, small_edges=3)
+            found[method] = timed(f"{method}_market_{name}", lambda params=params, options=options: counted(mine(market, params, options)))
+        truth = maximal(found["exhaustive"].patterns)
+        notes[f"patterns_{name}"] = found["exhaustive"].patterns.count()
+        notes[f"maximal_{name}"] = truth.count()
+        notes[f"coverage_{name}"] = round(coverage(found["fingerprint"].patterns, truth), 4)
+        notes[f"saving_{name}"] = round(saving(took[f"fingerprint_market_{name}"], took[f"exhaustive_market_{name}"]), 4)
+        for method in found:
+            notes[f"codes_{method}_{name}"] = found[method].counters["codes"]
+    timed("exact_market_g30", lambda: counted(mine(market, MiningParams(30, 0, 0), Options(method="exact"))))
+    timed("levels_market_g50_b1_a2", lambda: counted(mine(market, MiningParams(50, 1, 2), Options(engine="levels"))))
+    order = timed("build_order", lambda: build(spark, SF_DIR, "order"))
+    timed("exhaustive_order_g1000_b1_a200", lambda: counted(mine(order, MiningParams(1000, 1, 200))))
+    session = timed("build_session_half", lambda: build(spark, SF_DIR, "session_half"))
+    timed("exhaustive_session_half_g600_b1_a20", lambda: counted(mine(session, MiningParams(600, 1, 20))))
     print(json.dumps({"metric": "headline queries", "value": round(sum(took.values()), 2), "unit": "sec", "queries": took, "sf": SF_DIR.rstrip("/").rsplit("sf", 1)[-1], "notes": notes}))
     spark.stop()
 
