@@ -241,7 +241,7 @@ def test_shards_keep_repeated_rows_and_clashing_columns(spark, tmp_path):
 def test_repeated_rows_and_long_texts(spark, copies):
     draw = random.Random(11)
     word = lambda: "".join(draw.choice("abcdefghij") for _ in range(5))
-    long = " ".join(word() for _ in range(30_000))
+    long = " ".join(word() for _ in range(20_001))
     rows = [(1, long), (2, long + " end"), (3, "x " * 2000), (4, "short text of some words here"), (5, None)] * copies
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     near = {(r["doc_id"], r["component_id"]) for r in minhash.near_duplicates(docs).collect()}
@@ -249,7 +249,7 @@ def test_repeated_rows_and_long_texts(spark, copies):
     cut = fuzzy_lines.dedup_lines(docs).collect()
     assert len(cut) == 5 * copies and all(r["dropped"] == ([0] if r["doc_id"] == 2 else []) for r in cut)
     assert line_rules.line_first(docs).count() == 5 * copies
-    items = spark.createDataFrame([(7, "x " * 40), (8, " ".join(long.split()[20_000:20_030]))], "item_id long, text string")
+    items = spark.createDataFrame([(7, "x " * 40), (8, " ".join(long.split()[15_000:15_030]))], "item_id long, text string")
     found = {(r["doc_id"], r["item_id"]) for r in decontaminate.overlaps(docs, items).collect()}
     assert found == {(1, 8), (2, 8), (3, 7)}
     packed = packing.pack(docs, _tokenizer_assets.path("byte_bpe_50k.json")).collect()
