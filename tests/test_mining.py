@@ -2,6 +2,7 @@
 
 import itertools
 import random
+from dataclasses import replace
 
 import pytest
 
@@ -141,6 +142,18 @@ def test_against_the_definition_with_repeated_labels(spark, seed):
     assert least == {k: c for k, (v, e) in enumerate(coded) if (c := least_cost(Pattern(tuple(v), tuple(e)), patterns[0], 2)) is not None}
 
 
+@pytest.mark.parametrize("engine", ["auto", "levels"])
+def test_confirmed_hits_lose_no_pattern(spark, engine):
+    """In a space of one vector every candidate after the first is a hit."""
+    hosts = [by_name("ABCDE", "AB", "BC", "CD", "DE", "EA", "AC")] * 3
+    db = database(spark, hosts)
+    few = Options(method="fingerprint", engine=engine, small_edges=2, moduli=(1, 1, 1, 1, 1, 1))
+    every = mined(db, 3, 0, 0)
+    assert len(mined(db, 3, 0, 0, options=few)) < len(every)
+    confirmed = mine(db, MiningParams(3, 0, 0), replace(few, confirm=True))
+    assert named(confirmed).count() == len(every) and mined(db, 3, 0, 0, options=replace(few, confirm=True)) == every
+
+
 def test_features_of_small_graphs(spark):
     p, r = 7, 3
     shapes = {
