@@ -12,6 +12,8 @@ from pyspark.sql import types as T
 from pyspark.sql.functions import udtf
 
 from ..functions.canonical import canonical_code
+from ..functions.ranking import dense_ids
+from ..functions.scratch import Scratch
 from ..model import GraphDB, MiningParams
 from . import maximal
 from .support import typed_edges
@@ -47,16 +49,15 @@ def sample_graphs(db: GraphDB, share: float) -> GraphDB:
     return GraphDB(kept, db.edges.where(of), db.vlabels, db.elabels, db.keys)
 
 
-@F.pandas_udf(T.DoubleType())
-def label_entropy(labels: pd.Series) -> float:
-    """Entropy of a column's values in bits: a grouped aggregate."""
-    share = labels.value_counts(normalize=True).to_numpy()
-    return float(-(share * np.log2(share)).sum())
-
-
-def graph_entropy(db: GraphDB) -> DataFrame:
-    """(graph_id, entropy): how mixed the vertex labels of each graph are. A graph has to fit a task."""
-    return db.vertices.groupBy("graph_id").agg(label_entropy("vlabel").alias("entropy"))
+def graph_entropy(vertices: DataFrame, key: list[str], scratch: Scratch) -> DataFrame:
+    """(graph_id, entropy): how mixed the vertex labels of each graph are, in bits, from rows (key..., v, vlabel) alone; graph_id is the
+    rank of the key. One shuffle, by the key, deals distinct vertices, label counts and sums; no graph has to fit a task.
+    """
+    named = vertices.dropna(subset=key).repartition(*key).distinct()
+    counts = named.groupBy(*key, "vlabel").agg(F.count("vlabel").alias("n"))
+    whole = F.sum("n")
+    told = scratch.save(counts.groupBy(*key).agg((F.log2(whole) - F.sum(F.when(F.col("n") > 1, F.col("n") * F.log2("n")).otherwise(0.0)) / whole).alias("entropy")))
+    return told.join(dense_ids(told.select(*key), "graph_id", scratch), key).where("entropy is not null").select("graph_id", "entropy")
 
 
 def by_size(patterns: DataFrame) -> DataFrame:

@@ -10,7 +10,7 @@ from edgemine.functions import features
 from edgemine.functions.canonical import canonical, connected_deletions
 from edgemine.functions.scratch import Scratch
 from edgemine.model import MiningParams, assemble, pack, unpack, validate
-from edgemine.operators import maximal
+from edgemine.operators import maximal, reports
 from edgemine.operators.matching import Pattern, least_cost, min_absent
 from edgemine.plans import metrics
 from edgemine.plans.engine import Options, mine, named
@@ -168,6 +168,14 @@ def test_features_of_small_graphs(spark):
         assert got[name] == [size[name], p * p * r * len(edges), 3 * r, distance[name], p * squares[name], r * cubes[name]]
 
 
+def test_entropy_needs_vertices_alone(spark):
+    """Repeated vertices count once; a null label counts nothing, but its graph has a number; a graph of 20 000 vertices is a row like others."""
+    rows = [(7, 1, "A"), (7, 1, "A"), (7, 2, "B"), (8, 1, None), (9, 1, "A"), (9, 2, "A"), *[(10, k, f"L{k % 4}") for k in range(20_000)]]
+    told = reports.graph_entropy(spark.createDataFrame(rows, "g long, v int, vlabel string"), ["g"], Scratch(spark))
+    assert sorted(map(tuple, told.collect())) == [(0, 1.0), (2, 0.0), (3, pytest.approx(2.0))]
+    assert "ArrowEvalPython" not in told._jdf.queryExecution().toString() and "AggregateInPandas" not in told._jdf.queryExecution().toString()
+
+
 def test_text_and_packed_forms_round_trip(spark, tmp_path):
     db = database(spark, U7)
     vertices, edges = unpack(pack(db))
