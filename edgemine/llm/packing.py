@@ -11,6 +11,7 @@ import json
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pandas as pd
@@ -48,19 +49,19 @@ class TextIds:
     """Ids of texts, as bytes, by the byte-pair ranks of a byte-level tokenizer file.
 
     The ranks run in tiktoken, which is several times faster than the file's own library and gives the same ids where, as
-    is checked, every merge makes the next id. A text with one of the file's added tokens goes through the library.
+    is checked, every merge makes the next id. A text with one of the file's added tokens goes through the library, which is
+    loaded, as large as the ranks are, when the first of them comes.
     """
 
     def __init__(self, path: str) -> None:
         import tiktoken
-        from tokenizers import Tokenizer
 
         with open(path, encoding="utf-8") as file:
             told = json.load(file)
         before, model = told["pre_tokenizer"], told["model"]
         if before["type"] != "ByteLevel" or before.get("add_prefix_space") or not before.get("use_regex", True) or told["normalizer"] or model.get("ignore_merges"):
             raise ValueError("a plain byte-level tokenizer is needed")
-        self.library = Tokenizer.from_file(path)
+        self.path = path
         self.added = [x["content"] for x in told["added_tokens"]]
         byte_of = {c: k for k, c in byte_letters().items()}
         ranks = {bytes(byte_of[c] for c in token): k for token, k in model["vocab"].items() if token not in self.added}
@@ -69,6 +70,12 @@ class TextIds:
             raise ValueError("merges have to be in the order of their ids")
         self.fast = tiktoken.Encoding("file", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
 
+    @cached_property
+    def library(self):
+        from tokenizers import Tokenizer
+
+        return Tokenizer.from_file(self.path)
+
     def __call__(self, text: str) -> bytes:
         if any(x in text for x in self.added):
             ids = self.library.encode(text, add_special_tokens=False).ids
