@@ -142,6 +142,19 @@ def test_against_the_definition_with_repeated_labels(spark, seed):
     assert least == {k: c for k, (v, e) in enumerate(coded) if (c := least_cost(Pattern(tuple(v), tuple(e)), patterns[0], 2)) is not None}
 
 
+@pytest.mark.parametrize("args", [(4, 0, 0, None, None), (4, 1, 1, None, None), (4, 3, 2, None, None), (5, 2, None, None, None), (4, 1, 2, 3, None), (4, 1, 2, None, 3), (3, 1, 1, 1, None)])
+def test_sets_of_types_are_the_patterns_that_occurrences_give(spark, args):
+    """Where no graph holds a label twice: the same patterns, supports, codes and maximal ones, and no canonical code on the way."""
+    draw = random.Random(7)
+    hosts = [(draw.sample("ABCDE", n), [(a, b, draw.choice([1, 2])) for a, b in itertools.combinations(range(n), 2) if draw.random() < 0.7]) for n in (3, 4, 4, 5, 5, 5, 5, 5, 5)]
+    db, params = database(spark, hosts), MiningParams(*args)
+    found, grown = mine(db, params), mine(db, params, Options(sets=False))
+    columns = ["code", "support", "exact_support", "min_type_support", "n_edges", "n_vertices"]
+    told = lambda patterns: sorted(map(tuple, patterns.select(*columns).collect()))
+    assert told(found.patterns) == told(grown.patterns) and told(found.maximal()) == told(maximal.maximal(grown.patterns))
+    assert told(found.patterns) and found.counters["codes"] == 0
+
+
 @pytest.mark.parametrize("engine", ["auto", "levels"])
 def test_confirmed_hits_lose_no_pattern(spark, engine):
     """In a space of one vector every candidate after the first is a hit."""
