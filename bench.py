@@ -50,7 +50,7 @@ def main() -> None:
     for gamma, beta, alpha in ((30, 1, 2), (30, 1, 4), (30, 2, 2), (30, 2, 4), (15, 2, 4)):
         params, name, found = MiningParams(gamma, beta, alpha), f"g{gamma}_b{beta}_a{alpha}", {}
         for method in ("exhaustive", "fingerprint"):
-            options = Options(method=method, small_edges=3)
+            options = Options(method=method, small_edges=3, sets=False)
             found[method] = timed(f"{method}_market_{name}", lambda params=params, options=options: counted(mine(market, params, options)))
         truth = maximal(found["exhaustive"].patterns)
         notes[f"patterns_{name}"] = found["exhaustive"].patterns.count()
