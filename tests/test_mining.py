@@ -2,17 +2,18 @@
 
 import itertools
 import random
+import threading
 from dataclasses import replace
 
 import pytest
 
 from edgemine.functions import features
 from edgemine.functions.canonical import canonical, connected_deletions
-from edgemine.functions.scratch import Scratch
+from edgemine.functions.scratch import CLEANUP, Scratch
 from edgemine.model import MiningParams, assemble, pack, unpack, validate
 from edgemine.operators import maximal, reports
 from edgemine.operators.matching import Pattern, least_cost, min_absent
-from edgemine.plans import metrics
+from edgemine.plans import experiments, metrics
 from edgemine.plans.engine import Options, mine, named
 from edgemine.sources import families, io
 from pyspark.sql import functions as F
@@ -212,3 +213,19 @@ def test_document_graphs_are_of_whole_texts(spark, tmp_path):
         vertices, edges, _ = families.parts(spark, str(tmp_path), name)
         assert {r["v"] for r in vertices.where(f"{key} = 1").collect()} == {"aa", "bb", "cc", "dd"}
         assert ("cc", "dd") in {(r["a"], r["b"]) for r in edges.where(f"{key} = 1").collect()}
+
+
+def test_families_of_an_experiment_are_built_side_by_side(spark, monkeypatch):
+    """No build waits for another's end, each gives what it gives alone, and the session's settings are left as they were."""
+    names = ["market", "session_half", "supply"]
+    rows = lambda db: (sorted(map(tuple, db.vertices.collect())), sorted(map(tuple, db.edges.collect())))
+    alone = {name: rows(families.build(spark, "/root/testdata/sf0.001", name)) for name in names}
+    was, build, all_there = spark.conf.get(CLEANUP, None), families.build, threading.Barrier(len(names), timeout=60)
+
+    def met(*args):
+        all_there.wait()
+        return build(*args)
+
+    monkeypatch.setattr(families, "build", met)
+    assert {name: rows(db) for name, db in experiments.built(spark, "/root/testdata/sf0.001", names).items()} == alone
+    assert spark.conf.get(CLEANUP, None) == was
