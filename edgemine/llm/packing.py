@@ -18,7 +18,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, only
+from .common import Scratch, only, small_batches
 from .common import pieces as chunks
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
@@ -173,6 +173,7 @@ def pack(docs: DataFrame, tokenizer: str, plan: PackPlan = PackPlan(), end: int
     if plan.attention < plan.tokens**2 or plan.documents < 1:
         raise ValueError("a piece of full length has to fit a sequence")
     scratch = Scratch(docs.sparkSession)
+    small_batches(docs.sparkSession)
     rows = only(docs, id="doc_id", text="text").withColumn("id", F.col("id").cast("long"))
     pieces = scratch.save(rows.mapInPandas(cutter(tokenizer, plan, end), PIECES))
     whole = F.col("length") == plan.tokens

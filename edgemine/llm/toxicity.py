@@ -19,7 +19,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, only
+from .common import Scratch, only, small_batches
 
 #: Letters that look like Latin ones, and signs written in their place.
 HOMOGLYPHS = {
@@ -171,6 +171,7 @@ def learn(labelled: DataFrame, plan: LexiconPlan = LexiconPlan()) -> Lexicon:
     """A lexicon from rows (id, text, toxic 0 or 1). Only a sample of about plan.sample_rows rows is read more than once; the
     model is bounded by plan.terms. Without toxic rows the lexicon is empty and every score is below the threshold.
     """
+    small_batches(labelled.sparkSession)
     n = labelled.count()
     share = min(1.0, plan.sample_rows / n) if n else 1.0
     sample = labelled.where(F.pmod(F.xxhash64(F.lit("sample"), "id"), F.lit(1_000_000)) < math.ceil(share * 1_000_000)).select("text", "toxic")
